@@ -2,11 +2,16 @@
 
 from __future__ import annotations
 
-from . import license_scan
+from . import language_id, license_scan, pii, top_k, toxicity
 
 QUERIES = {
+    "op3_language_id": language_id.op3_language_id,
+    "op4_pii": pii.op4_pii,
+    "op6_toxicity": toxicity.op6_toxicity,
     "op8_license_scan": license_scan.op8_license_scan,
+    "op10_top_k": top_k.op10_top_k,
 }
 ORACLES = {
     "op8_license_scan": license_scan.oracle(),
+    "op10_top_k": top_k.oracle(),
 }
