@@ -2,16 +2,19 @@
 
 from __future__ import annotations
 
-from . import language_id, license_scan, pii, top_k, toxicity
+from . import decontaminate, language_id, license_scan, packing, pii, top_k, toxicity
 
 QUERIES = {
+    "op2_decontamination": decontaminate.op2_decontamination,
     "op3_language_id": language_id.op3_language_id,
     "op4_pii": pii.op4_pii,
     "op6_toxicity": toxicity.op6_toxicity,
+    "op7_packing": packing.op7_packing,
     "op8_license_scan": license_scan.op8_license_scan,
     "op10_top_k": top_k.op10_top_k,
 }
 ORACLES = {
+    "op2_decontamination": decontaminate.oracle(),
     "op8_license_scan": license_scan.oracle(),
     "op10_top_k": top_k.oracle(),
 }
