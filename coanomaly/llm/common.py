@@ -50,6 +50,22 @@ def broadcast_if_small(df: DataFrame, rows: int, limit: int) -> DataFrame:
     return F.broadcast(df) if rows <= limit else df
 
 
+def row_key(doc_id: Column | str = "doc_id", th: Column | None = None) -> Column:
+    """One number for an id and its text (``th`` is the text's xxhash64), so repeated or missing ids stay apart."""
+    return F.xxhash64(doc_id, F.xxhash64("text") if th is None else th)
+
+
+#: Keys of 8 bytes that a filter may broadcast; more are joined by a shuffle.
+MAX_KEYS = 2_000_000
+
+
+def without(docs: DataFrame, keys: DataFrame) -> DataFrame:
+    """The rows of docs whose key isn't in ``keys`` (one column, ``row_key``)."""
+    keys = cut_lineage(keys.distinct())
+    keyed = docs.withColumn("_key", row_key())
+    return keyed.join(broadcast_if_small(keys.toDF("_key"), keys.count(), MAX_KEYS), "_key", "left_anti").drop("_key")
+
+
 def utf8_column(col: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """The bytes of a text column and the n+1 offsets of its rows, without a Python object per row; null is empty."""
     if isinstance(col, pa.ChunkedArray):

@@ -72,7 +72,7 @@ def windows(rows: DataFrame, lengths: list[int]) -> DataFrame:
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 10, k: int = 5) -> DataFrame:
-    """One row for each row of docs: words, hit words, items with occurring windows."""
+    """One row for each row of docs: words, hit words, items with occurring windows, and th, the hash of its text."""
     items = cut_lineage(benchmark.select("item_id", words_of(F.col("text")).alias("w")).where(F.size("w") > 0))
     short = sorted(r[0] for r in items.select(F.size("w")).distinct().where(F.size("w") < span).collect())
     by_size = F.when(F.size("w") >= span, span).otherwise(F.size("w"))
@@ -108,12 +108,12 @@ def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 10, k: int
     n_hit = F.coalesce("n_hit", F.lit(0)).cast("long")
     return out.withColumn("copy", F.explode(F.sequence(F.lit(1), "copies"))).select(
         "doc_id", "n_words", n_hit.alias("n_hit"), F.coalesce(F.size("items"), F.lit(0)).cast("long").alias("n_items"),
-        F.sha2(F.coalesce(F.array_join("items", ","), F.lit("")), 256).alias("items_sha256"), (n_hit > 0).alias("contaminated"),
+        F.sha2(F.coalesce(F.array_join("items", ","), F.lit("")), 256).alias("items_sha256"), (n_hit > 0).alias("contaminated"), "th",
     )
 
 
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")).drop("th")
 
 
 def oracle(span: int = 10) -> str:

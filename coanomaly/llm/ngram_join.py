@@ -29,11 +29,11 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import U64, broadcast_if_small, cut_lineage, mix64, row_slices, table, utf8_column
+from .common import MAX_KEYS, U64, broadcast_if_small, cut_lineage, mix64, row_key, row_slices, table, utf8_column, without
 from .components import connected_components
 from .shingles import shingle_sets
 
-LOW_SHARE, SLICE, MAX_KEYS = 0.4, 1 << 21, 2_000_000
+LOW_SHARE, SLICE = 0.4, 1 << 21
 _LOW = U64(int(LOW_SHARE * 2**64))
 
 
@@ -306,6 +306,20 @@ def classes_of(docs: DataFrame, k: int = 5, percent: int = 80, chunk: int = 96)
     return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), own.alias("component_id"), "th")
 
 
+def one_of_each_class(docs: DataFrame, **options) -> DataFrame:
+    """The rows of docs whose id names their class, and of repeated rows one; rows without id stay in a class without one."""
+    found = classes_of(docs, **options).select(row_key(th=F.col("th")).alias("key"), "doc_id", "component_id")
+    found = cut_lineage(found)
+    kept = without(docs, found.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select("key"))
+    repeated = found.groupBy("key").agg(F.count("*").alias("c")).where("c > 1").select(F.col("key").alias("_key"))
+    if repeated.limit(1).count() == 0:
+        return kept
+    repeated = cut_lineage(repeated)
+    keyed = kept.withColumn("_key", row_key())
+    some = broadcast_if_small(repeated, repeated.count(), MAX_KEYS)
+    return keyed.join(some, "_key", "left_anti").union(keyed.join(some, "_key", "left_semi").dropDuplicates(["_key"])).drop("_key")
+
+
 def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classes_of(table(spark, sf_dir, "documents")).drop("th")
 

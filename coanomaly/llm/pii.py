@@ -20,9 +20,11 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut_lineage, table
+from .common import broadcast_if_small, cut_lineage, row_key, table
 
 KINDS = ["email", "ip", "card", "phone"]
+#: Broadcast limit of masking: documents with spans (a key and a few places each).
+MAX_MASKED = 500_000
 _AT = re.compile(r"@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOTTED = re.compile(r"[0-9]+(?:\.[0-9]+)+")
@@ -110,7 +112,7 @@ _FIELDS = "array<struct<pattern:string,inst:string,start:int,end:int,seed:int,ki
 
 def read_spans(docs: DataFrame) -> DataFrame:
     """Base spans and fields of each row."""
-    schema = T.StructType([docs.schema["doc_id"]] + T._parse_datatype_string(f"base array<struct<start:int,kind:int,end:int>>, base_sha256 string, fields {_FIELDS}").fields)
+    schema = T.StructType([docs.schema["doc_id"]] + T._parse_datatype_string(f"th long, base array<struct<start:int,kind:int,end:int>>, base_sha256 string, fields {_FIELDS}").fields)
     from pyspark.sql.pandas.types import to_arrow_schema
 
     arrow = to_arrow_schema(schema)
@@ -124,9 +126,9 @@ def read_spans(docs: DataFrame) -> DataFrame:
                 base.append([{"start": s, "kind": k, "end": e} for s, k, e in spans])
                 sha.append(hashlib.sha256(spell(spans).encode()).hexdigest())
                 found.append([{"pattern": p, "inst": hashlib.blake2b(v.encode("utf-8", "replace"), digest_size=12).hexdigest(), "start": s, "end": e, "seed": k, "kinds": ks} for p, v, s, e, k, ks in fields(text, spans)])
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(arrow[0].type), *(pa.array(x, f.type) for x, f in zip((base, sha, found), list(arrow)[1:], strict=True))], schema=arrow)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(arrow[0].type), batch.column("th"), *(pa.array(x, f.type) for x, f in zip((base, sha, found), list(arrow)[2:], strict=True))], schema=arrow)
 
-    return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return docs.select("doc_id", F.xxhash64("text").alias("th"), "text").mapInArrow(run, schema)
 
 
 def score_patterns(occurrences: DataFrame, rounds: int = 2) -> DataFrame:
@@ -164,16 +166,17 @@ def find(docs: DataFrame, min_seeds: int = 3, min_score: float = 0.6) -> DataFra
     every = F.array_sort(F.concat("base", F.coalesce("added", F.array().cast("array<struct<start:int,kind:int,end:int>>"))))
     names = F.array(*map(F.lit, KINDS))
     text = F.array_join(F.transform(every, lambda s: F.concat_ws(":", F.get(names, s.kind), s.start.cast("string"), s.end.cast("string"))), ",")
-    return rows.join(added, "row", "left").select("doc_id", *map(n, range(4)), "base_sha256", text.alias("spans"), every.alias("found"))
+    return rows.join(added, "row", "left").select("doc_id", *map(n, range(4)), "base_sha256", text.alias("spans"), every.alias("found"), "th")
 
 
 def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return find(table(spark, sf_dir, "documents")).drop("found")
+    return find(table(spark, sf_dir, "documents")).drop("found", "th")
 
 
 def mask(docs: DataFrame, **limits) -> DataFrame:
-    """The documents with each span replaced by ``[KIND]``; doc_id must be unique. Overlapping spans are masked as one."""
-    found = find(docs, **limits).where(F.size("found") > 0).select("doc_id", "found")
+    """The documents with each span replaced by ``[KIND]``; overlapping spans are masked as one."""
+    found = find(docs, **limits).where(F.size("found") > 0).select(row_key(th=F.col("th")).alias("_key"), F.col("found").alias("_found"))
+    found = cut_lineage(found.dropDuplicates(["_key"]))
     # walk the spans from left to right: text so far, end of what is done
     start = F.struct(F.lit("").alias("out"), F.lit(0).alias("done"))
     names = F.array(*[F.lit(f"[{k.upper()}]") for k in KINDS])
@@ -183,5 +186,6 @@ def mask(docs: DataFrame, **limits) -> DataFrame:
         out = F.when(fresh, F.concat(acc.out, F.substring(F.col("text"), acc.done + 1, s.start - acc.done), F.get(names, s.kind))).otherwise(acc.out)
         return F.struct(out.alias("out"), F.greatest(acc.done, s.end).alias("done"))
 
-    whole = F.aggregate("found", start, step, lambda acc: F.concat(acc.out, F.substring(F.col("text"), acc.done + 1, F.length("text"))))
-    return docs.join(found, "doc_id", "left").withColumn("text", F.when(F.col("found").isNotNull(), whole).otherwise(F.col("text"))).select(*docs.columns)
+    whole = F.aggregate("_found", start, step, lambda acc: F.concat(acc.out, F.substring(F.col("text"), acc.done + 1, F.length("text"))))
+    rows = docs.withColumn("_key", row_key()).join(broadcast_if_small(found, found.count(), MAX_MASKED), "_key", "left")
+    return rows.withColumn("text", F.when(F.col("_found").isNotNull(), whole).otherwise(F.col("text"))).select(*docs.columns)

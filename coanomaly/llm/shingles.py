@@ -15,6 +15,7 @@ _LOWER[65:91] += 32
 _BASE = 0x9E3779B97F4A7C15
 _INVERSE = pow(_BASE, -1, 1 << 64)
 _PLACES = mix64(np.arange(1, 65, dtype=np.uint64))
+_BYTES = mix64(np.arange(1000, 1256, dtype=np.uint64))
 
 
 @functools.lru_cache(maxsize=4)
@@ -28,24 +29,39 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return out[0], out[1]
 
 
+class SpanHashes:
+    """64-bit hashes of any spans of a byte array, from prefix sums of a polynomial with random byte values."""
+
+    def __init__(self, data: np.ndarray):
+        power, self.inverse = _powers(1 << max(12, len(data).bit_length()))
+        with np.errstate(over="ignore"):
+            self.total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_BYTES[data] * power[: len(data)])])
+
+    def of(self, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        with np.errstate(over="ignore"):
+            h = (self.total[ends] - self.total[starts]) * self.inverse[starts]
+            return mix64(h + mix64((ends - starts).astype(np.uint64)))
+
+    def of_length(self, n: int) -> np.ndarray:
+        """The hash of the n bytes from each place on."""
+        last = len(self.total) - n
+        with np.errstate(over="ignore"):
+            h = (self.total[n:] - self.total[:last]) * self.inverse[:last]
+            return mix64(h + mix64(np.array([n], np.uint64)))
+
+
 def word_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hash of every word (a run without ASCII white space, A-Z lower-cased), and the offsets of the rows in them."""
     n = len(data)
     if n == 0:
         return np.zeros(0, np.uint64), np.zeros(len(offsets), np.int64)
-    low, space = _LOWER[data], _SPACE[data]
+    space = _SPACE[data]
     edge = np.zeros(n + 1, bool)
     edge[offsets] = True  # rows end words
     before, after = np.concatenate([[True], space[:-1]]), np.concatenate([space[1:], [True]])
     starts = np.flatnonzero(~space & (before | edge[:-1]))
     ends = np.flatnonzero(~space & (after | edge[1:])) + 1
-    size = 1 << max(12, int(n).bit_length())
-    power, inverse = _powers(size)
-    with np.errstate(over="ignore"):
-        total = np.concatenate([[U64(0)], np.cumsum((low.astype(np.uint64) + U64(1)) * power[:n])])
-        h = (total[ends] - total[starts]) * inverse[starts]
-        h = mix64(h + mix64((ends - starts).astype(np.uint64)))
-    return h, np.searchsorted(starts, offsets)
+    return SpanHashes(_LOWER[data]).of(starts, ends), np.searchsorted(starts, offsets)
 
 
 def shingle_sets(data: np.ndarray, offsets: np.ndarray, k: int = 5) -> list[np.ndarray]:

@@ -182,16 +182,16 @@ def learn(found: DataFrame, labels: DataFrame, most: int = 40_000) -> list[float
 
 
 def score(docs: DataFrame, labels: DataFrame, cut: float = 0.7) -> DataFrame:
-    """doc_id, held_out, score and predicted (score >= cut) for each row of docs."""
+    """doc_id, held_out, score and predicted (score >= cut) for each row of docs, and th, the hash of its text."""
     fold = F.coalesce(crc_bucket(F.col("doc_id"), 3), F.lit(0))
-    found = cut_lineage(evidence(docs).withColumn("held_out", fold == 1))
+    found = cut_lineage(evidence(docs, columns=[F.xxhash64("text").alias("th")]).withColumn("held_out", fold == 1))
     w = learn(found.where(~F.col("held_out")), labels)
     z = F.lit(w[0])
     for f, x in zip(FEATURES, w[1:], strict=True):
         z = z + F.col(f) * F.lit(x)
-    out = found.select("doc_id", "held_out", F.round(1 / (1 + F.exp(-z)), 9).alias("score"))
+    out = found.select("doc_id", "th", "held_out", F.round(1 / (1 + F.exp(-z)), 9).alias("score"))
     return out.withColumn("predicted", (F.col("score") >= cut).cast("int"))
 
 
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+    return score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")).drop("th")
