@@ -1,0 +1,547 @@
+"""Queries of every method, variant, baseline and measure on the given tables, each with the SQL that tells the same rows."""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from .functions.numerics import chi2_cdf, ln_factorial, zip_pmf
+from .operators import deviation, discs, distributions, entries, metrics, ratio, regions, skyline, subsets, verdict
+from .plans import scan
+from .sources import fixtures as fx
+from .sources.io import table
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+ORACLES: dict[str, str] = {}
+
+
+def query(sql: str | None = None):
+    def register(f):
+        QUERIES[f.__name__] = f
+        if sql:
+            ORACLES[f.__name__] = sql
+        return f
+
+    return register
+
+
+def r6(df: DataFrame, *names: str) -> DataFrame:
+    return df.withColumns({n: F.round(F.col(n).cast("double"), 6) for n in names})
+
+
+# ---- SQL pieces
+
+H, H_END, S1, S2 = fx.FIRST, fx.HISTORY_END, fx.SCAN_FIRST, fx.SCAN_LAST
+FE = """inst as (
+  select c_nationkey::bigint region_id, floor(epoch(ts))::bigint ts_s, event_id,
+         case event_type when 'view' then 'A' when 'click' then 'A' when 'signup' then 'B' when 'purchase' then 'B' else 'C' end source,
+         case event_type when 'view' then 'in' when 'signup' then 'in' when 'click' then 'out' when 'purchase' then 'out' else '-' end prop,
+         case when event_type = 'error' then (cast(json_extract(props, '$.k') as bigint) % 10)::varchar else '-' end category
+  from events join customer on user_id = c_custkey where event_type in ('view', 'click', 'signup', 'purchase', 'error')),
+fe as (select region_id, ts_s // 7200 slot, source, prop, category, count(*)::double x from inst group by all)"""
+STATS = f"""st as (select region_id, (slot % 12)::int slot_of_day, source, prop, category, 29::bigint n_total, (29 - count(*))::bigint n_zero,
+       sum(x) sx, sum(x * x) sxx from fe where slot between {H} and {H_END} group by all)"""
+KEYS = "keys as (select * from (values ('A','in','-'), ('A','out','-'), ('B','in','-'), ('B','out','-')) t(source, prop, category) union all select 'C', '-', c::varchar from range(10) r(c))"
+DENSE = f"""dense as (select n_nationkey::bigint region_id, slot, source, prop, category, coalesce(x, 0)::double x
+  from nation cross join range({S1}, {S2 + 1}) s(slot) cross join keys left join fe on fe.region_id = n_nationkey and fe.slot = s.slot
+       and fe.source = keys.source and fe.prop = keys.prop and fe.category = keys.category)""".replace("select n_nationkey::bigint region_id, slot, source, prop, category", "select n_nationkey::bigint region_id, s.slot, keys.source, keys.prop, keys.category")
+SHARES = f"""tot as (select region_id, sum(x) total from fe where source = 'C' and slot between {H} and {H_END} group by all),
+seen as (select region_id, category, sum(x) n from fe where source = 'C' and slot between {H} and {H_END} group by all),
+shares as (select tot.region_id, c::varchar category, (coalesce(n, 0) + 0.1::double) / (total + 1) share
+  from tot cross join range(10) r(c) left join seen on seen.region_id = tot.region_id and seen.category = c::varchar)"""
+RATES = """rates as (
+  select region_id, slot_of_day, source, prop, category, sx / n_total lam from st where source <> 'C'
+  union all select t.region_id, slot_of_day, 'C', '-', category, lam_total * share
+  from (select region_id, slot_of_day, sum(sx) / max(n_total) lam_total from st where source = 'C' group by all) t join shares using (region_id))"""
+#: Lattice of the nations.
+LATTICE = """reg as (select n_nationkey::bigint region_id, (n_nationkey % 5) * 250.0::double + ((n_nationkey * 37) % 11 - 5) * 3 cx,
+  (n_nationkey // 5) * 250.0::double + ((n_nationkey * 53) % 13 - 6) * 3 cy from nation)"""
+
+
+def cdf(stat: str, df: int = 1) -> str:
+    a = df / 2
+    series = f"list_sum(list_transform(range(151), lambda n: exp(({a}::double + n) * ln(({stat}) / 2) - ({stat}) / 2 - lgamma({a}::double + n + 1))))"
+    return f"(case when ({stat}) <= 0 then 0::double when ({stat}) > 120 then 1::double else least(1::double, {series}) end)"
+
+
+def pois(x: str, lam: str) -> str:
+    return f"greatest(2 * ((case when ({x}) > 0 then ({x}) * ln(({x}) / greatest({lam}, 0.001::double)) else 0 end) - ({x}) + greatest({lam}, 0.001::double)), 0)"
+
+
+SCORED = f"""scored as (select *, {cdf('stat')} degree from (
+  select d.*, greatest(coalesce(lam, 0), 0.001::double) lam, {pois('x', 'coalesce(lam, 0)')} stat
+  from dense d left join rates r on r.region_id = d.region_id and r.slot_of_day = d.slot % 12 and r.source = d.source and r.prop = d.prop and r.category = d.category))"""
+ALL_FE = f"with {FE}, {STATS}, {KEYS}, {DENSE}, {SHARES}, {RATES}, {SCORED}"
+FT = """flow as (select (floor(epoch(l_shipdate))::bigint - 788918400) // 604800 slot, l_quantity q, l_returnflag = 'R' back, c_nationkey::bigint cn, s_nationkey::bigint sn
+  from lineitem join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey join supplier on l_suppkey = s_suppkey),
+ft as (
+  select * from (
+  select cn region_id, slot, case when back then 'B' else 'A' end source, case when back then 'out' else 'in' end prop, '-' category, sum(q)::double x from flow group by all
+  union all select sn, slot, case when back then 'B' else 'A' end, case when back then 'in' else 'out' end, '-', sum(q)::double from flow group by all
+  union all select c_nationkey::bigint, (floor(epoch(o_orderdate))::bigint - 788918400) // 604800, 'C', '-', c_mktsegment, count(*)::double
+    from orders join customer on o_custkey = c_custkey where o_orderpriority = '1-URGENT' and o_orderstatus = 'F' group by all)
+  where slot between 0 and 349)"""
+FT_STATS = """ts as (select region_id, source, prop, category, 300::bigint n_total, (300 - count(*))::bigint n_zero, sum(x) sx, sum(x * x) sxx
+  from ft where slot between 0 and 299 group by all)"""
+FT_KEYS = "tk as (select * from (values ('A','in','-'), ('A','out','-'), ('B','in','-'), ('B','out','-')) t(source, prop, category) union all select 'C', '-', unnest(['AUTOMOBILE', 'BUILDING', 'FURNITURE', 'HOUSEHOLD', 'MACHINERY']))"
+FT_DENSE = """td as (select n_nationkey::bigint region_id, s.slot, tk.source, tk.prop, tk.category, coalesce(x, 0)::double x
+  from nation cross join range(300, 350) s(slot) cross join tk left join ft on ft.region_id = n_nationkey and ft.slot = s.slot
+       and ft.source = tk.source and ft.prop = tk.prop and ft.category = tk.category)"""
+FT_HIST = "th as (select *, sx / n_total mu, greatest(sxx / n_total - (sx / n_total) * (sx / n_total), 0) var from ts)"
+FT_BANDS = """tb as (select td.*, coalesce(mu, 0) mean, sqrt(coalesce(var, 0)) std, abs(x - coalesce(mu, 0)) > 3 * sqrt(coalesce(var, 0)) deviates
+  from td left join th using (region_id, source, prop, category))"""
+ALL_FT = f"with {FT}, {FT_STATS}, {FT_KEYS}, {FT_DENSE}, {FT_HIST}, {FT_BANDS}"
+
+
+def fe_stats(spark, sf):
+    return entries.stats(fx.event_entries(spark, sf), H, H_END)
+
+
+# ---- entries
+
+@query(f"with {FE} select * from fe")
+def entry_counts(spark, sf):
+    return fx.event_entries(spark, sf).select("region_id", "slot", "source", "prop", "category", "x")
+
+
+@query(f"with {FE}, {KEYS}, {DENSE} select * from dense")
+def entry_counts_dense(spark, sf):
+    return entries.densify(fx.event_entries(spark, sf), fx.nations(spark, sf), S1, S2, fx.event_keys(spark))
+
+
+@query(f"""with {FE} select (slot % 12)::int slot_of_day, case when (slot // 12 + 4) % 7 in (0, 6) then 'weekend' else 'weekday' end day_class,
+  sum(x)::bigint n from fe group by all""")
+def slot_day_class(spark, sf):
+    rows = fx.event_entries(spark, sf).withColumn("slot_of_day", entries.slot_of_day(F.col("slot"))).withColumn("day_class", entries.day_class(F.col("slot")))
+    return rows.groupBy("slot_of_day", "day_class").agg(F.sum("x").cast("long").alias("n"))
+
+
+@query(f"with {FE}, {STATS} select * from st")
+def source_stats(spark, sf):
+    return fe_stats(spark, sf).select("region_id", "slot_of_day", "source", "prop", "category", "n_total", "n_zero", "sx", "sxx")
+
+
+@query(f"""with {FE} select region_id, source, prop, category, 348::bigint n_total, (348 - count(*))::bigint n_zero, sum(x) sx, sum(x * x) sxx
+  from fe where slot between {H} and {H_END} group by all""")
+def source_stats_merged(spark, sf):
+    """Two date increments merged: the statistics add up."""
+    rows = fx.event_entries(spark, sf)
+    parts = [entries.stats(rows, a, b, 12, ()) for a, b in ((H, H + 99), (H + 100, H_END))]
+    return entries.merge_stats(parts[0].unionByName(parts[1]), H, H_END, 12, ())
+
+
+@query(f"""with {FE} select *, coalesce(sum(x) over w, 0) prev_sum, count(x) over w prev_n from fe
+  window w as (partition by region_id, source, prop, category order by slot range between 12 preceding and 1 preceding)""")
+def history_trailing(spark, sf):
+    return entries.trailing(fx.event_entries(spark, sf), 12)
+
+
+@query(f"with {FE} select source, count(*) instances, count(distinct prop || category) kinds, count(distinct region_id) regions, count(*)::double total from inst group by source")
+def source_describe(spark, sf):
+    return metrics.describe_sources(fx.event_instances(spark, sf))
+
+
+@query("select vec_id, (floor(embedding[2]::double * 5000 / 250) * 1048576 + floor(embedding[1]::double * 5000 / 250))::bigint region_id from embeddings")
+def regions_by_grid(spark, sf):
+    e = table(spark, sf, "embeddings").select("vec_id", (F.get("embedding", 0).cast("double") * 5000).alias("x"), (F.get("embedding", 1).cast("double") * 5000).alias("y"))
+    return regions.assign_by_grid(e, "x", "y", 250.0).select("vec_id", "region_id")
+
+
+@query("""with p as (select vec_id, embedding[1]::double * 5000 x, embedding[2]::double * 5000 y from embeddings)
+select vec_id, case when y > 2 * x then 1 else 2 end::bigint region_id from p where x >= -600 and x < 600 and y >= -1200 and y < 1200""")
+def regions_by_polygon(spark, sf):
+    """Two triangles that share the line y = 2x."""
+    a, b, c, d = (-600.0, -1200.0), (600.0, -1200.0), (600.0, 1200.0), (-600.0, 1200.0)
+    polygons = spark.createDataFrame([(1, [a, c, d]), (2, [a, b, c])], "region_id long, ring array<struct<x:double,y:double>>")
+    e = table(spark, sf, "embeddings").select("vec_id", (F.get("embedding", 0).cast("double") * 5000).alias("x"), (F.get("embedding", 1).cast("double") * 5000).alias("y"))
+    return regions.assign_by_polygon(e, polygons, 200.0).select("vec_id", "region_id")
+
+
+# ---- distributions
+
+@query(f"""with {FE}, {STATS}, per as (select *, (greatest(sxx / n_total - (sx / n_total) ** 2, 0)) / (sx / n_total) ratio from st),
+g as (select source, 1 - sum(n_total - n_zero)::double / (29 * 300 * count(distinct prop || category)) zero_share, avg(ratio) dispersion from per group by source)
+select source, round(zero_share, 6) zero_share, round(dispersion, 6) dispersion,
+  case when zero_share >= 0.75::double then 'zip' when dispersion >= 2 then 'gaussian' else 'poisson' end family from g""")
+def classify_family(spark, sf):
+    return r6(distributions.classify(fe_stats(spark, sf), 25 * 12, 0.75), "zero_share", "dispersion")
+
+
+@query(f"with {FE}, {STATS} select region_id, slot_of_day, source, prop, category, round(sx / n_total, 6) lam from st where source <> 'C'")
+def fit_poisson(spark, sf):
+    out = distributions.fit_poisson(fe_stats(spark, sf).where("source <> 'C'"))
+    return r6(out.select("region_id", "slot_of_day", "source", "prop", "category", "lam"), "lam")
+
+
+@query(f"with {FT}, {FT_STATS}, {FT_HIST} select region_id, source, prop, category, round(mu, 6) mu, round(var, 6) var from th where source <> 'C'")
+def fit_gaussian(spark, sf):
+    out = distributions.fit_gaussian(fx.trade_stats(fx.trade_entries(spark, sf)).where("source <> 'C'"))
+    return r6(out.select("region_id", "source", "prop", "category", "mu", "var"), "mu", "var")
+
+
+_NEWTON = """m as (select *, sx / n_total mean, sx / nullif(n_total - n_zero, 0) m, greatest(sxx / n_total - (sx / n_total) ** 2, 0) var from ts),
+n as (select *, case when m > 1 then list_reduce(list_prepend(case when m < 2 then 2 * (m - 1) else m end, list_transform(range(10), lambda k: k::double)),
+  lambda l, k: l - (l - m * (1 - exp(-l))) / (1 - m * exp(-l))) end rate from m)"""
+
+
+@query(f"""with {FT}, {FT_STATS}, {_NEWTON}
+select region_id, source, prop, category, round(case when rate is not null and 1 - mean / rate > 0 then rate else mean end, 6) lam,
+  round(case when rate is not null and 1 - mean / rate > 0 then 1 - mean / rate else 0 end, 6) pzero from n where source = 'C'""")
+def fit_zip_mle(spark, sf):
+    out = distributions.fit_zip(fx.trade_stats(fx.trade_entries(spark, sf)).where("source = 'C'"))
+    return r6(out.select("region_id", "source", "prop", "category", "lam", "pzero"), "lam", "pzero")
+
+
+@query(f"""with {FT}, {FT_STATS}, m as (select *, sx / n_total mean, greatest(sxx / n_total - (sx / n_total) ** 2, 0) var from ts),
+n as (select *, case when var > mean then mean + var / mean - 1 end rate from m)
+select region_id, source, prop, category, round(case when rate is not null and 1 - mean / rate > 0 then rate else mean end, 6) lam,
+  round(case when rate is not null and 1 - mean / rate > 0 then 1 - mean / rate else 0 end, 6) pzero from n where source = 'C'""")
+def fit_zip_moments(spark, sf):
+    out = distributions.fit_zip(fx.trade_stats(fx.trade_entries(spark, sf)).where("source = 'C'"), "moments")
+    return r6(out.select("region_id", "source", "prop", "category", "lam", "pzero"), "lam", "pzero")
+
+
+_GRID = "grid as (select x::int x, l / 4::double lam, p / 5::double pzero from range(31) a(x), range(1, 9) b(l), range(5) c(p))"
+
+
+@query(f"""with {_GRID} select x, lam, pzero, round(case when x = 0 then pzero + (1 - pzero) * exp(-lam)
+  else (1 - pzero) * exp(x * ln(lam) - lam - lgamma(x + 1)) end, 9) mass, round(lgamma(x + 1), 6) lnfact from {'grid'}""")
+def zip_pmf_grid(spark, sf):
+    grid = spark.range(31).select(F.col("id").cast("int").alias("x")).crossJoin(spark.range(1, 9).select((F.col("id") / 4.0).alias("lam"))).crossJoin(spark.range(5).select((F.col("id") / 5.0).alias("pzero")))
+    return grid.withColumn("mass", F.round(zip_pmf("x", "lam", "pzero"), 9)).withColumn("lnfact", F.round(ln_factorial("x"), 6))
+
+
+def _gof_sql() -> str:
+    bins = [f"n_total * {{m}}({k})" for k in range(4)]
+    po = lambda k: f"exp({k} * ln(m) - m - lgamma({k + 1}))"
+    zi = lambda k: f"(case when {k} = 0 then pzero + (1 - pzero) * exp(-lam) else (1 - pzero) * exp({k} * ln(lam) - lam - lgamma({k + 1})) end)"
+    obs = ["n_zero", "o1", "o2", "o3", "o4"]
+
+    def misfit(f):
+        exp_ = [f"n_total * {f(k)}" for k in range(4)] + [f"n_total * (1 - ({' + '.join(f(k) for k in range(4))}))"]
+        return " + ".join(f"({o} - {e}) ** 2 / greatest({e}, 1e-9)" for o, e in zip(obs, exp_, strict=True))
+
+    del bins
+    return f"""with {FT}, o as (select source, sum((least(x, 4) = 1)::int) o1, sum((least(x, 4) = 2)::int) o2, sum((least(x, 4) = 3)::int) o3, sum((least(x, 4) = 4)::int) o4,
+  sum(x) sx, count(*) n_pos from ft where source = 'C' and slot between 0 and 299 and x > 0 group by source),
+p as (select *, 37500 n_total, 37500 - n_pos n_zero, sx / 37500 m, sx / n_pos mp from o),
+n as (select *, case when mp > 1 then list_reduce(list_prepend(case when mp < 2 then 2 * (mp - 1) else mp end, list_transform(range(10), lambda k: k::double)),
+  lambda l, k: l - (l - mp * (1 - exp(-l))) / (1 - mp * exp(-l))) end rate from p),
+z as (select *, case when rate is not null and 1 - m / rate > 0 then rate else m end lam, case when rate is not null and 1 - m / rate > 0 then 1 - m / rate else 0 end pzero from n),
+f as (select source, {misfit(po)} a, {misfit(zi)} b from z)
+select source, round(a, 4) poisson_misfit, round(b, 4) zip_misfit, case when b < a then 'zip' else 'poisson' end family, round(1 - {cdf('least(b, 100)', 3)}, 6) p_value from f"""
+
+
+@query(_gof_sql())
+def gof_choice(spark, sf):
+    rows = fx.trade_entries(spark, sf).where((F.col("source") == "C") & F.col("slot").between(0, 299))
+    out = distributions.choose_by_gof(rows, None, 25 * 300 * 5)
+    return r6(out.withColumn("poisson_misfit", F.round("poisson_misfit", 4)).withColumn("zip_misfit", F.round("zip_misfit", 4)), "p_value")
+
+
+@query(f"with {FE}, {SHARES} select region_id, category, round(share, 6) share from shares")
+def count_share(spark, sf):
+    return r6(fx.event_shares(fx.event_entries(spark, sf)), "share")
+
+
+@query(f"with {FE}, {STATS}, {SHARES}, {RATES} select region_id, slot_of_day, source, prop, category, round(lam, 6) lam from rates")
+def allocate_rates(spark, sf):
+    return r6(fx.event_rates(fx.event_entries(spark, sf)), "lam")
+
+
+# ---- ratio tests
+
+_G = f"""{ALL_FT}, g as (select td.*, greatest(coalesce(mu, 0), 0.001::double) mu, greatest(coalesce(var, 0), 0.001::double) var from td left join th using (region_id, source, prop, category) where source <> 'C')"""
+
+
+@query(f"""{_G} select region_id, slot, source, prop, round(s, 6) stat, round({cdf('s')}, 6) degree from
+  (select *, greatest((x - mu) ** 2 / var - ln(greatest(x / mu, 0.001::double)), 0) s from g)""")
+def lrt_gaussian_matched(spark, sf):
+    rows = fx.trade_entries(spark, sf)
+    out = fx.trade_scored(fx.trade_dense(spark, sf, rows).where("source <> 'C'"), fx.trade_stats(rows), [304 + 5 * i for i in range(10)], impl="series")
+    return r6(out.select("region_id", "slot", "source", "prop", "stat", "degree"), "stat", "degree")
+
+
+@query(f"""{_G}, p as (select *, greatest((-1 + sqrt(1 + 4 * (mu * mu / var) * (x * x / var))) / (2 * (mu * mu / var)), 0.001::double) p from g)
+select region_id, slot, source, prop, round(greatest((x * x / var - 2 * x * mu / var + mu * mu / var) - (x * x / var / p - 2 * x * mu / var + p * mu * mu / var) - ln(p), 0), 5) stat from p""")
+def lrt_gaussian_exact(spark, sf):
+    rows = fx.trade_entries(spark, sf)
+    hist = distributions.fit_gaussian(fx.trade_stats(rows)).select("region_id", "source", "prop", "category", "mu", "var")
+    out = fx.trade_dense(spark, sf, rows).where("source <> 'C'").join(hist, ["region_id", "source", "prop", "category"], "left")
+    out = out.withColumn("mu", F.greatest(F.coalesce("mu", F.lit(0.0)), F.lit(1e-3))).withColumn("var", F.greatest(F.coalesce("var", F.lit(0.0)), F.lit(1e-3)))
+    return out.select("region_id", "slot", "source", "prop", F.round(ratio.gaussian("x", "mu", "var", "exact"), 5).alias("stat"))
+
+
+@query(f"""{_G}, s as (select region_id, slot, source, count(*) n, sum(x) sx, sum(mu) sm, sum(x * x / var) a, sum(x * mu / var) b, sum(mu * mu / var) m from g group by all),
+p as (select *, greatest(sx / sm, 0.001::double) p from s)
+select region_id, slot, source, round(greatest((a - 2 * b + m) - (a / p - 2 * b + p * m) - n * ln(p), 0), 5) stat from p""")
+def lrt_gaussian_group(spark, sf):
+    """Both properties of a flow with one shared multiplier."""
+    rows = fx.trade_entries(spark, sf)
+    hist = distributions.fit_gaussian(fx.trade_stats(rows)).select("region_id", "source", "prop", "category", "mu", "var")
+    g = fx.trade_dense(spark, sf, rows).where("source <> 'C'").join(hist, ["region_id", "source", "prop", "category"], "left")
+    g = g.withColumn("mu", F.greatest(F.coalesce("mu", F.lit(0.0)), F.lit(1e-3))).withColumn("var", F.greatest(F.coalesce("var", F.lit(0.0)), F.lit(1e-3)))
+    x, m, v = F.col("x"), F.col("mu"), F.col("var")
+    s = g.groupBy("region_id", "slot", "source").agg(F.count("*").cast("double").alias("n"), F.sum(x).alias("sx"), F.sum(m).alias("sm"), F.sum(x * x / v).alias("a"), F.sum(x * m / v).alias("b"), F.sum(m * m / v).alias("m"))
+    return s.select("region_id", "slot", "source", F.round(ratio.gaussian_group("n", "sx", "sm", "a", "b", "m"), 5).alias("stat"))
+
+
+@query(f"""{ALL_FE}, g as (select region_id, source, prop, sum(x) sx, sum(lam) sl from scored where source <> 'C' group by all),
+s as (select *, {pois('sx', 'sl')} stat from g) select region_id, source, prop, round(stat, 6) stat, round({cdf('stat')}, 6) degree from s""")
+def lrt_poisson_group(spark, sf):
+    """Five slots of a region with one shared multiplier for each property."""
+    g = fx.event_scored(spark, sf).where("source <> 'C'").groupBy("region_id", "source", "prop").agg(F.sum("x").alias("sx"), F.sum("lam").alias("sl"))
+    out = g.withColumn("stat", ratio.poisson("sx", "sl")).withColumn("degree", chi2_cdf("stat"))
+    return r6(out.select("region_id", "source", "prop", "stat", "degree"), "stat", "degree")
+
+
+_ZIP_FIT = f"{_NEWTON}, zf as (select region_id, source, prop, category, case when rate is not null and 1 - mean / rate > 0 then rate else mean end lam, case when rate is not null and 1 - mean / rate > 0 then 1 - mean / rate else 0 end pzero from n where source = 'C')"
+_ZLL = lambda p: f"(case when x > 0 then ln(1 - pzero) + x * ln(greatest(lam * ({p}), 1e-300)) - lam * ({p}) else ln(pzero + (1 - pzero) * exp(-lam * ({p}))) end)"
+
+
+@query(f"""with {FT}, {FT_STATS}, {FT_KEYS}, {FT_DENSE}, {_ZIP_FIT},
+e as (select td.*, greatest(coalesce(lam, 0.001::double), 0.001::double) lam, coalesce(pzero, 0) pzero from td left join zf using (region_id, source, prop, category) where td.source = 'C'),
+g as (select region_id, slot, sum(x) / sum(lam) p from e group by all)
+select region_id, slot, round(greatest(2 * (sum({_ZLL('p')}) - sum({_ZLL('1')})), 0), 5) stat from e join g using (region_id, slot) group by all""")
+def lrt_zip(spark, sf):
+    """The categories of the sparse source in one entry, with one multiplier on the zip rates."""
+    e = _zip_entries(spark, sf)
+    g = e.groupBy("region_id", "slot").agg(F.collect_list(F.struct("x", "lam", "pzero")).alias("e"))
+    return g.select("region_id", "slot", F.round(ratio.zip_stat("e"), 5).alias("stat"))
+
+
+def _zip_entries(spark, sf):
+    rows = fx.trade_entries(spark, sf)
+    fit = distributions.fit_zip(fx.trade_stats(rows).where("source = 'C'")).select("region_id", "source", "prop", "category", "lam", "pzero")
+    e = fx.trade_dense(spark, sf, rows).where("source = 'C'").join(fit, ["region_id", "source", "prop", "category"], "left")
+    return e.withColumn("lam", F.greatest(F.coalesce("lam", F.lit(1e-3)), F.lit(1e-3))).withColumn("pzero", F.coalesce("pzero", F.lit(0.0)))
+
+
+@query()
+def lrt_zip_exact(spark, sf):
+    """The same with the best multiplier by golden-section search; never below the matched statistic."""
+    g = _zip_entries(spark, sf).where("slot < 305").groupBy("region_id", "slot").agg(F.collect_list(F.struct("x", "lam", "pzero")).alias("e"))
+    return g.select("region_id", "slot", F.round(ratio.zip_stat("e"), 5).alias("matched"), F.round(ratio.zip_stat("e", "exact"), 5).alias("stat"))
+
+
+@query(f"""select 'gaussian' test, round(s, 4) stat, round({cdf('s')}, 5) degree from (select (70 - 200) ** 2 / 1300::double - ln(0.35::double) s)
+union all select 'gaussian exact', round(s, 4), round({cdf('s')}, 5) from (select (70 - 200) ** 2 / 1300::double - (4900 / p - 2 * 14000 + p * 40000) / 1300 - ln(p) s
+  from (select (-1300 + sqrt(1300::double ** 2 + 4 * 40000 * 4900)) / 80000 p))
+union all select 'poisson', round(s, 4), round({cdf('s')}, 5) from (select 2 * (36 * ln(1.5::double) - 12) s)""")
+def lrt_worked_examples(spark, sf):
+    one = spark.range(1)
+    g = one.select(F.lit("gaussian").alias("test"), ratio.gaussian(F.lit(70.0), F.lit(200.0), F.lit(1300.0)).alias("stat"))
+    x = one.select(F.lit("gaussian exact").alias("test"), ratio.gaussian(F.lit(70.0), F.lit(200.0), F.lit(1300.0), "exact").alias("stat"))
+    p = spark.createDataFrame([(14.0, 8.0), (14.0, 10.0), (8.0, 6.0)], "x double, lam double").agg(F.sum("x").alias("sx"), F.sum("lam").alias("sl")).select(F.lit("poisson").alias("test"), ratio.poisson("sx", "sl").alias("stat"))
+    out = g.union(x).union(p)
+    return out.select("test", F.round("stat", 4).alias("stat"), F.round(chi2_cdf("stat"), 5).alias("degree"))
+
+
+TABLE5 = {"A": [(0.274, 0.593, 0.383, 0.282), (0.822, 0.932, 0.612, 0.202)], "B": [(0.796, 0.901, 0.872, 0.953), (0.932, 0.901, 0.983, 0.987)]}
+
+
+def _table5_sql() -> str:
+    rows = ", ".join(f"('{s}', {i + 1}, {d}::double)" for s, both in TABLE5.items() for i, row in enumerate(both) for d in row)
+    return f"select source, region, round(sqrt(avg(d * d)), 4) degree from (values {rows}) t(source, region, d) group by rollup(source, region) having source is not null"
+
+
+@query(_table5_sql())
+def degree_rms_table5(spark, sf):
+    rows = [(s, i + 1, float(d)) for s, both in TABLE5.items() for i, row in enumerate(both) for d in row]
+    df = spark.createDataFrame(rows, "source string, region int, degree double")
+    return df.rollup("source", "region").agg(F.round(ratio.rms(), 4).alias("degree")).where("source is not null")
+
+
+@query(f"""{ALL_FE}, c as (select region_id, slot, category, {pois('sum(x)', 'sum(lam)')} s from scored where source = 'C' group by all),
+g as (select region_id, slot, sum(s) stat from c group by all) select region_id, slot, round(stat, 6) stat, round({cdf('stat', 10)}, 6) degree from g""")
+def degree_consistent_categories(spark, sf):
+    return r6(ratio.consistent(fx.event_scored(spark, sf).where("source = 'C'"), ["region_id", "slot"], True, 10), "stat", "degree")
+
+
+@query(f"{ALL_FE} select source, region_id, slot, grouping(source, region_id, slot)::int level, round(sqrt(avg(degree * degree)), 6) degree from scored group by rollup(source, region_id, slot)")
+def degree_rollup(spark, sf):
+    return r6(metrics.degree_table(fx.event_scored(spark, sf, impl="series")), "degree")
+
+
+@query(f"""{ALL_FE}, m as (select source, slot, abs(sum(sign(x - lam))) / count(*) lean from scored group by all),
+g as (select source, (1 + avg(lean)) / 2 agreement from m group by source) select source, round(agreement, 6) agreement, agreement >= 0.7::double consistent from g""")
+def consistency_test(spark, sf):
+    rows = fx.event_scored(spark, sf).select("source", "slot", "x", F.col("lam").alias("mean"))
+    return r6(ratio.infer_consistency(rows), "agreement")
+
+
+# ---- discs, subsets, skylines
+
+@query(f"with {LATTICE} select a.region_id a, b.region_id b, round(sqrt((a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2), 6) dist from reg a join reg b on a.region_id <> b.region_id and (a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2 <= 360000")
+def neighbours(spark, sf):
+    return r6(discs.neighbours(fx.nations(spark, sf), 600.0).select("a", "b", "dist"), "dist")
+
+
+def _disc_sql(delta: float, only_maximal: bool = True) -> str:
+    return f"""with {LATTICE}, p as (select a.region_id a, b.region_id b, atan2(b.cy - a.cy, b.cx - a.cx) mid, acos(least(sqrt((a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2) / {delta}, 1)) half
+  from reg a join reg b on a.region_id <> b.region_id and sqrt((a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2) <= {delta}),
+o as (select x.a, x.b opens, y.b, (x.mid - x.half - y.mid) off, y.half from p x join p y on x.a = y.a),
+c as (select a, opens, b from o where b = opens or abs(off - 2 * pi() * floor(off / (2 * pi()) + 0.5::double)) <= half + 1e-9),
+s as (select distinct list_sort(list_append(list(b), a)) m from c group by a, opens union select [region_id] from reg)
+select array_to_string(m, ',') members from s{' where not exists (select 1 from s t where len(t.m) > len(s.m) and list_has_all(t.m, s.m))' if only_maximal else ''}"""
+
+
+@query(_disc_sql(600.0))
+def disc_sets(spark, sf):
+    return discs.disc_sets(fx.nations(spark, sf), 600.0).select(F.array_join(F.transform("members", lambda x: x.cast("string")), ",").alias("members"))
+
+
+@query(_disc_sql(400.0))
+def disc_sets_sql(spark, sf):
+    """The declarative sweep: arcs meet the bearings at which arcs open."""
+    return discs.disc_sets(fx.nations(spark, sf), 400.0, impl="sql").select(F.array_join(F.transform("members", lambda x: x.cast("string")), ",").alias("members"))
+
+
+@query()
+def clique_sets(spark, sf):
+    return discs.clique_sets(fx.nations(spark, sf), 600.0).select(F.array_join(F.transform("members", lambda x: x.cast("string")), ",").alias("members"))
+
+
+@query()
+def disc_sets_points(spark, sf):
+    """Disc sets of thousands of planar points."""
+    e = table(spark, sf, "embeddings").select(F.col("vec_id").alias("region_id"), (F.get("embedding", 0).cast("double") * 5000).alias("cx"), (F.get("embedding", 1).cast("double") * 5000).alias("cy"))
+    return discs.disc_sets(e, 60.0).select(F.array_join(F.transform("members", lambda x: x.cast("string")), ",").alias("members"))
+
+
+@query("select n::int n, m::bigint mask, array_to_string(list_filter(range(1, n + 1), lambda i: (m >> (i - 1)::int) & 1 = 1), ',') items from range(1, 5) a(n), lateral (select unnest(range(1, (1 << n::int))) m)")
+def entry_subsets(spark, sf):
+    base = spark.range(1, 5).select(F.col("id").cast("int").alias("n"))
+    items = F.transform(F.sequence(F.lit(1), F.col("n")), lambda i: i.cast("string"))
+    return subsets.enumerate_masks(base.withColumn("xs", items), "n").select("n", "mask", F.array_join(subsets.members_of("xs", "mask"), ",").alias("items"))
+
+
+_UNIT = "u as (select vec_id, (embedding[1]::double + 1) / 2 a, (embedding[2]::double + 1) / 2 b, (embedding[3]::double + 1) / 2 c from embeddings)"
+
+
+def _unit(spark, sf):
+    g = lambda i: (F.get("embedding", i).cast("double") + 1) / 2
+    return table(spark, sf, "embeddings").select("vec_id", g(0).alias("a"), g(1).alias("b"), g(2).alias("c"))
+
+
+def _r(df):
+    return r6(df.select("vec_id", "a", "b", "c"), "a", "b", "c")
+
+
+_U_OUT = "select vec_id, round(a, 6) a, round(b, 6) b, round(c, 6) c from u"
+
+
+@query(f"with {_UNIT} {_U_OUT} where not exists (select 1 from u v where v.a > u.a and v.b > u.b and v.c > u.c)")
+def skyline_strict(spark, sf):
+    return _r(skyline.anti_join(_unit(spark, sf), ["a", "b", "c"], "vec_id"))
+
+
+@query(f"with {_UNIT} {_U_OUT} where not exists (select 1 from u v where v.a >= u.a and v.b >= u.b and v.c >= u.c and (v.a > u.a or v.b > u.b or v.c > u.c))")
+def skyline_pareto(spark, sf):
+    return _r(skyline.anti_join(_unit(spark, sf), ["a", "b", "c"], "vec_id", "pareto"))
+
+
+@query(f"with {_UNIT} {_U_OUT} where not exists (select 1 from u v where v.a > u.a and v.b > u.b and v.c > u.c)")
+def skyline_vectors(spark, sf):
+    """The scalable form: local skylines, then their merge."""
+    df = _unit(spark, sf).select("vec_id", F.array("a", "b", "c").alias("od"), F.lit(0).alias("scan_ts"))
+    out = skyline.batch(df)
+    return _r(out.select("vec_id", *[F.get("od", i).alias(n) for i, n in enumerate("abc")]))
+
+
+def _points(spark, sf):
+    df = _unit(spark, sf).withColumn("od", F.array("a", "b", "c")).withColumn("scan_ts", F.col("vec_id"))
+    return df.where("vec_id % 5 = 0"), df.where("vec_id % 5 <> 0")
+
+
+_SPLIT = f"with {_UNIT}, pts as (select * from u where vec_id % 5 = 0), arc as (select * from u where vec_id % 5 <> 0)"
+
+
+@query(f"{_SPLIT} select vec_id, round(sqrt(a*a + b*b + c*c), 6) norm, sqrt(a*a + b*b + c*c) > (select quantile_cont(sqrt(a*a + b*b + c*c), 0.9) from arc) verdict from pts")
+def verdict_norm(spark, sf):
+    points, archive = _points(spark, sf)
+    return r6(verdict.norm(points, archive).select("vec_id", "norm", "verdict"), "norm")
+
+
+def _distance_sql(root: bool) -> str:
+    scale = "sqrt(va + vb + vc)" if root else "(va + vb + vc)"
+    return f"""{_SPLIT}, m as (select avg(a) ma, avg(b) mb, avg(c) mc, var_pop(a) va, var_pop(b) vb, var_pop(c) vc from arc),
+d as (select vec_id, sqrt((a - ma) ** 2 + (b - mb) ** 2 + (c - mc) ** 2) distance, 3 * {scale} cut from pts, m) select vec_id, round(distance, 6) distance, round(cut, 6) cut, distance > cut verdict from d"""
+
+
+@query(_distance_sql(False))
+def verdict_archive_variance(spark, sf):
+    points, archive = _points(spark, sf)
+    return r6(verdict.archive_distance(points, archive, 3).select("vec_id", "distance", "cut", "verdict"), "distance", "cut")
+
+
+@query(_distance_sql(True))
+def verdict_archive_stddev(spark, sf):
+    points, archive = _points(spark, sf)
+    return r6(verdict.archive_distance(points, archive, 3, "stddev").select("vec_id", "distance", "cut", "verdict"), "distance", "cut")
+
+
+def _mahalanobis_sql(source: str, hist: str, key: str, cols: list[str], flag: str, digits: int = 5) -> str:
+    """Three columns: the inverse covariance by cofactors."""
+    a, b, c = cols
+    v = {f"{x}{y}": f"covar_samp({x}, {y})" for x in cols for y in cols}
+    parts = ", ".join(f"{e} + {1e-9 if k[: len(k) // 2] == k[len(k) // 2 :] else 0} s_{k}" for k, e in v.items())
+    s = lambda x, y: f"s_{x}{y}"
+    det = f"({s(a,a)} * ({s(b,b)} * {s(c,c)} - {s(b,c)} ** 2) - {s(a,b)} * ({s(a,b)} * {s(c,c)} - {s(b,c)} * {s(a,c)}) + {s(a,c)} * ({s(a,b)} * {s(b,c)} - {s(b,b)} * {s(a,c)}))"
+    x, y, z = (f"({k} - m_{k})" for k in cols)
+    quad = f"""({x} ** 2 * ({s(b,b)} * {s(c,c)} - {s(b,c)} ** 2) + {y} ** 2 * ({s(a,a)} * {s(c,c)} - {s(a,c)} ** 2) + {z} ** 2 * ({s(a,a)} * {s(b,b)} - {s(a,b)} ** 2)
+  + 2 * {x} * {y} * ({s(a,c)} * {s(b,c)} - {s(a,b)} * {s(c,c)}) + 2 * {x} * {z} * ({s(a,b)} * {s(b,c)} - {s(a,c)} * {s(b,b)}) + 2 * {y} * {z} * ({s(a,b)} * {s(a,c)} - {s(a,a)} * {s(b,c)}))"""
+    means = ", ".join(f"avg({k}) m_{k}" for k in cols)
+    return f"""mm as (select {means}, {parts} from {hist}), dd as (select {key}, sqrt(greatest({quad} / {det}, 0)) distance from {source}, mm)
+select {key}, round(distance, {digits}) distance, distance > 3 {flag} from dd"""
+
+
+@query(f"{_SPLIT}, " + _mahalanobis_sql("pts", "arc", "vec_id", ["a", "b", "c"], "verdict"))
+def verdict_mahalanobis(spark, sf):
+    points, archive = _points(spark, sf)
+    return verdict.mahalanobis(points, archive, 3).select("vec_id", F.round("distance", 5).alias("distance"), "verdict")
+
+
+# ---- scans
+
+def _seeds(spark, sf, delta: float = 300.0, scans=None, config=None):
+    config = config or fx.EVENT_CONFIG
+    scored = fx.event_scored(spark, sf, scans=scans)
+    return scan.seed(scan.entry_evidence(scored, config), discs.disc_sets(fx.nations(spark, sf), delta), config), config
+
+
+def _scan_out(df):
+    at = lambda i: F.round(F.get("od", i), 6)
+    return df.select("scan_ts", "entries", at(0).alias("od_a"), at(1).alias("od_b"), at(2).alias("od_c"))
+
+
+def _scan_sql(sets: str) -> str:
+    """All 15 subsets of two regions and two slots, scored in plain SQL, and the undominated ones. ``sets``: CTE pairs(a, b)."""
+    return f"""{ALL_FE}, {LATTICE}, {sets},
+cand as (select a, b, s.slot s, m::int m from pairs cross join range({S1}, {S2}) s(slot) cross join range(1, 16) k(m)),
+ent as (select a, b, s, m, case when i in (0, 2) then a else b end region_id, s + i // 2 slot from cand cross join range(4) r(i) where (m >> i::int) & 1 = 1),
+nm as (select a, b, s, m, string_agg(region_id || '@' || slot, ';' order by slot, region_id) entries from ent group by all),
+un as (select entries, min((a, b, s, m)) k from nm group by entries),
+e as (select un.entries, ent.region_id, ent.slot from un join ent on ent.a = un.k[1] and ent.b = un.k[2] and ent.s = un.k[3] and ent.m = un.k[4]),
+fl as (select entries, source, round(sqrt(avg(degree * degree)), 9) od from e join scored using (region_id, slot) where source <> 'C' group by all),
+cs as (select entries, category, {pois('sum(x)', 'sum(lam)')} st from e join scored using (region_id, slot) where source = 'C' group by all),
+cc as (select entries, round({cdf('sum(st)', 10)}, 9) od from cs group by entries),
+v as (select entries, (select od from fl where fl.entries = un.entries and source = 'A') x, (select od from fl where fl.entries = un.entries and source = 'B') y, (select od from cc where cc.entries = un.entries) z from un)
+select {S2}::bigint scan_ts, entries, round(x, 6) od_a, round(y, 6) od_b, round(z, 6) od_c from v where not exists (select 1 from v w where w.x > v.x and w.y > v.y and w.z > v.z)"""
+
+
+_SCAN = _scan_sql("pairs as (select a.region_id a, b.region_id b from reg a join reg b on a.region_id < b.region_id and (a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2 <= 90000)").replace("sum(st)", "ss").replace("from cs group by entries)", "from (select entries, sum(st) ss from cs group by entries))")
+
+
+@query(_SCAN)
+def scan_bruteforce(spark, sf):
+    seeds, config = _seeds(spark, sf)
+    return _scan_out(scan.brute_force(seeds, config))
+
+
+@query(_SCAN)
+def scan_pruned(spark, sf):
+    seeds, config = _seeds(spark, sf)
+    return _scan_out(scan.run(seeds, config)[0])
