@@ -55,21 +55,20 @@ def _signature(s: np.ndarray) -> tuple[int, int]:
 
 
 def signatures(docs: DataFrame, k: int) -> DataFrame:
-    """doc_id, th (hash of the text), n, n_low and the two halves of the set's signature, for each row."""
+    """doc_id, th (hash of the text), n and the two halves of the set's signature, for each row."""
     keep = docs.select("doc_id", F.xxhash64("text").alias("th"), "text")
-    schema = T.StructType([keep.schema["doc_id"], *T._parse_datatype_string("th long, n int, n_low int, sid long, sid2 long").fields])
+    schema = T.StructType([keep.schema["doc_id"], *T._parse_datatype_string("th long, n int, sid long, sid2 long").fields])
 
     def run(batches):
         for batch in batches:
-            n, low, sid, sid2 = [], [], [], []
+            n, sid, sid2 = [], [], []
             for _, sets in _sets_of(batch, k):
                 for s in sets:
                     n.append(len(s))
-                    low.append(int(np.searchsorted(s, _LOW)))
                     x, y = _signature(s)
                     sid.append(x)
                     sid2.append(y)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("th"), pa.array(n, pa.int32()), pa.array(low, pa.int32()), pa.array(sid, pa.int64()), pa.array(sid2, pa.int64())], names=schema.names)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("th"), pa.array(n, pa.int32()), pa.array(sid, pa.int64()), pa.array(sid2, pa.int64())], names=schema.names)
 
     return keep.mapInArrow(run, schema)
 
@@ -220,11 +219,10 @@ def trie_links(sets: DataFrame, group: list[str], percent: int) -> DataFrame:
 
 def ordered_sets(docs: DataFrame, classes: DataFrame, k: int, percent: int) -> DataFrame:
     """Steps 1 and 2: (sid, n, need, toks) of the sets that may have a partner; toks are (df, h), rarest first."""
-    counted = low_shingles(docs, k).repartition("h").distinct()
-    shared = counted.groupBy("h").agg(F.count("*").alias("df")).where("df > 1").select("h")
-    per_set = counted.join(shared, "h", "left_semi").groupBy("sid").agg(F.count("*").cast("int").alias("n_shared"))
+    owners = low_shingles(docs, k).groupBy("h").agg(F.min("sid").alias("sid"), F.max("sid").alias("other"))
+    alone = owners.where("sid = other").groupBy("sid").agg(F.count("*").alias("n_alone"))
     lacking = F.col("n") - least_overlap(F.col("n"), percent)  # shingles that a partner may lack
-    alive = classes.join(per_set, "sid", "left").where(F.col("n_low") - F.coalesce("n_shared", F.lit(0)) <= lacking)
+    alive = classes.join(alone, "sid", "left").where(F.coalesce("n_alone", F.lit(0)) <= lacking)
     alive = cut_lineage(alive.select("sid", "th"))
     keys = alive.select("th").distinct()
     again = docs.select("text").withColumn("th", F.xxhash64("text")).join(broadcast_if_small(keys, alive.count(), MAX_KEYS), "th", "left_semi")
@@ -295,7 +293,7 @@ def links(sets: DataFrame, percent: int, chunk: int = 96) -> DataFrame:
 def classes_of(docs: DataFrame, k: int = 5, percent: int = 80, chunk: int = 96) -> DataFrame:
     """doc_id, n_shingles and component_id of each row of docs, and th, the hash of its text."""
     rows = cut_lineage(signatures(docs, k))
-    classes = cut_lineage(rows.where("n > 0").groupBy("sid", "sid2").agg(F.min("doc_id").alias("first_id"), F.min("th").alias("th"), F.first("n").alias("n"), F.first("n_low").alias("n_low")))
+    classes = cut_lineage(rows.where("n > 0").groupBy("sid", "sid2").agg(F.min("doc_id").alias("first_id"), F.min("th").alias("th"), F.first("n").alias("n")))
     sets = ordered_sets(docs, classes, k, percent)
     labels = connected_components(links(sets, percent, chunk)).withColumnRenamed("id", "sid")
     named = classes.select("sid", "sid2", "first_id").join(labels, "sid", "left")
