@@ -21,11 +21,12 @@ def reg_gamma_p(a: float, z, terms: int = 150) -> Column:
     """Lower regularised gamma by its series of positive terms, each from the one before."""
     z = col(z)
     first = F.exp(F.lit(a) * F.ln(z) - z - F.lit(math.lgamma(a + 1)))
-    start = F.struct(first.alias("term"), first.alias("sum"))
+    # z rides along: a column named inside a lambda could bind to an alias of the same select
+    start = F.struct(first.alias("term"), first.alias("sum"), z.alias("z"))
 
     def step(acc, n):
-        term = acc.term * z / (F.lit(a) + n)
-        return F.struct(term.alias("term"), (acc.sum + term).alias("sum"))
+        term = acc.term * acc.z / (F.lit(a) + n)
+        return F.struct(term.alias("term"), (acc.sum + term).alias("sum"), acc.z.alias("z"))
 
     return F.aggregate(F.sequence(F.lit(1), F.lit(terms)), start, step, lambda acc: F.least(acc.sum, F.lit(1.0)))
 

@@ -139,8 +139,8 @@ def inject(dense: DataFrame, stats: DataFrame, truth: DataFrame, strength_in: fl
     return rows.withColumn("x", x).select(*dense.columns)
 
 
-def trade_dense(spark: SparkSession, sf_dir: str, entry_rows: DataFrame) -> DataFrame:
-    return entries.densify(entry_rows, nations(spark, sf_dir), TRADE_SCAN_FIRST, TRADE_SCAN_LAST, trade_keys(spark))
+def trade_dense(spark: SparkSession, sf_dir: str, entry_rows: DataFrame, first: int = TRADE_SCAN_FIRST, last: int = TRADE_SCAN_LAST) -> DataFrame:
+    return entries.densify(entry_rows, nations(spark, sf_dir), first, last, trade_keys(spark))
 
 
 def trade_scored(dense: DataFrame, stats: DataFrame, scans: list[int], impl: str = "arrow") -> DataFrame:

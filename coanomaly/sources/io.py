@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -51,6 +52,12 @@ def append_archive(points: DataFrame, path: str) -> None:
     points.write.mode("append").partitionBy("slot_of_day").parquet(path)
 
 
+def shared_folder(spark: SparkSession, name: str) -> str:
+    """A new folder below the one that the cluster shares."""
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="shared-", dir=os.environ.get("TMPDIR", "/tmp"))
+    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+
+
 def checkpoint(df: DataFrame) -> DataFrame:
     """Cut the lineage through the shared folder of ``spark.checkpoint.dir``; a local one only where that is unset."""
     sc = df.sparkSession.sparkContext
