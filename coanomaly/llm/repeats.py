@@ -8,8 +8,10 @@ in spilling shuffles, not in memory of a task:
 
 1. samples that occur once end; windows that they own occur once;
 2. tuples that occur twice or more have a common prefix through all their windows, which are repeated as a whole;
-3. of tuples that share only the sample, each window is named and counted by itself (those of repeated tuples are told
-   once), which induces how far the common prefix goes.
+3. of tuples that share only the sample, the windows are taken in blocks by their distance to the sample. A block's name
+   covers all its bytes, its core the bytes that all its windows have: the same two rules settle most blocks, and the
+   rest, where a repeat begins or ends, is named and counted window by window. Of what is settled one copy each is told
+   again at the finer level, only to be counted.
 
 Documents are read by pieces of bounded size. No list of one name is ever gathered: names meet in partial sums, and in
 joins that can be split.
@@ -31,7 +33,7 @@ from pyspark.sql import types as T
 from .common import U64, broadcast_if_small, cut_lineage, mix64, row_slices, table, utf8_column
 from .shingles import SpanHashes
 
-SLICE, PIECE = 1 << 21, 1 << 23
+SLICE, PIECE, BLOCK = 1 << 21, 1 << 23, 16
 #: Broadcast limit: documents with work to do (a key and a few places each).
 MAX_KEYS = 500_000
 
@@ -49,12 +51,12 @@ def _pieces(data: np.ndarray, offsets: np.ndarray, length: int):
 
 
 def sampled(data: np.ndarray, offsets: np.ndarray, length: int, sample: int):
-    """(row, first window, number of windows, sample name, tuple name) of each sampled suffix."""
+    """(row, first window, number of windows, distance to the sample, sample name, tuple name) of each sampled suffix."""
     n = len(data)
     empty = np.zeros(0, np.int64)
     last = n - length
     if last < 0:
-        return empty, empty, empty, empty, empty
+        return (empty,) * 6
     hashes = SpanHashes(data)
     own = hashes.of_length(sample)
     least = ((own >> U64(24)) << U64(24)) | np.arange(len(own), dtype=np.uint64)  # ties: the first place
@@ -66,49 +68,109 @@ def sampled(data: np.ndarray, offsets: np.ndarray, length: int, sample: int):
     row = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))[: last + 1]
     windows = np.flatnonzero(np.arange(last + 1) + length <= offsets[row + 1])
     if not len(windows):
-        return empty, empty, empty, empty, empty
+        return (empty,) * 6
     anchor = (least[windows] & U64((1 << 24) - 1)).astype(np.int64)
     first = np.flatnonzero(np.concatenate([[True], anchor[1:] != anchor[:-1]]))
     p, a = windows[first], anchor[first]
     m = np.diff(np.concatenate([first, [len(windows)]]))
+    return row[p], p - offsets[row[p]], m, a - p, own[a].view(np.int64), _name(hashes, p, m, a - p, length)
+
+
+def _name(hashes: SpanHashes, p: np.ndarray, m: np.ndarray, off: np.ndarray, length: int) -> np.ndarray:
+    """Name of the bytes that m windows from p on cover, and of their distance to the sample."""
     with np.errstate(over="ignore"):
-        name = mix64(hashes.of(p, p + m - 1 + length) + mix64((a - p).astype(np.uint64)))
-    return row[p], p - offsets[row[p]], m, own[a].view(np.int64), name.view(np.int64)
+        return mix64(hashes.of(p, p + m - 1 + length) + mix64(off.astype(np.uint64))).view(np.int64)
+
+
+_NAMED = "key long, p long, m int, off int, told boolean, grp long, name long"
 
 
 def _tuples(keyed: DataFrame, length: int, sample: int) -> DataFrame:
-    names = ["key", "p", "m", "sample", "name"]
+    names = [x.split()[0] for x in _NAMED.split(", ")]
 
     def run(batches):
         for batch in batches:
             data, offsets = utf8_column(batch.column("text"))
             keys = batch.column("key").to_numpy(zero_copy_only=False)
             for cut, at, row, shift in _pieces(data, offsets, length):
-                r, p, m, s, u = sampled(cut, at, length, sample)
-                yield pa.RecordBatch.from_arrays([pa.array(keys[row + r]), pa.array(p + shift), pa.array(m.astype(np.int32)), pa.array(s), pa.array(u)], names=names)
+                r, p, m, off, s, u = sampled(cut, at, length, sample)
+                told = pa.array(np.zeros(len(p), bool))
+                yield pa.RecordBatch.from_arrays([pa.array(keys[row + r]), pa.array(p + shift), pa.array(m.astype(np.int32)), pa.array(off.astype(np.int32)), told, pa.array(s), pa.array(u)], names=names)
+
+    return keyed.mapInArrow(run, _NAMED)
+
+
+def _listed(batch):
+    """(bytes, key, first byte, p, m, off, told) for each text and up to 4096 of its listed places; p counts from the first byte."""
+    data, offsets = utf8_column(batch.column("text"))
+    for i, (key, places) in enumerate(zip(batch.column("key").to_pylist(), batch.column("places").to_pylist(), strict=True)):
+        places.sort(key=lambda x: x["p"])
+        for j in range(0, len(places), 4096):
+            p, m, off, told = (np.array([x[c] for x in places[j : j + 4096]]) for c in ("p", "m", "off", "told"))
+            yield data[offsets[i] : offsets[i + 1]], key, p, m, off, told
+
+
+def _spread(m: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """0..m-1 of each item, one after the other, and the items' numbers."""
+    item = np.repeat(np.arange(len(m)), m)
+    return np.arange(len(item)) - np.repeat(np.cumsum(m) - m, m), item
 
-    return keyed.mapInArrow(run, "key long, p long, m int, sample long, name long")
+
+def _blocks(work: DataFrame, length: int) -> DataFrame:
+    """The listed tuples cut into blocks of windows at fixed distances from the sample: group is the block's core."""
+    names = [x.split()[0] for x in _NAMED.split(", ")]
+
+    def run(batches):
+        for batch in batches:
+            for own, key, p, m, off, told in _listed(batch):
+                low = int(p.min())
+                hashes = SpanHashes(own[low : int((p + m).max()) + length - 1])
+                high, least = off // BLOCK, (off - m + 1) // BLOCK
+                step, item = _spread(high - least + 1)
+                j = high[item] - step
+                top, bottom = np.minimum(off[item], j * BLOCK + BLOCK - 1), np.maximum((off - m + 1)[item], j * BLOCK)
+                a = (p + off)[item] - low
+                start, count = a - top, top - bottom + 1
+                with np.errstate(over="ignore"):
+                    core = mix64(hashes.of(a - j * BLOCK, a - j * BLOCK - BLOCK + 1 + length) + mix64(j.astype(np.uint64))).view(np.int64)
+                name = _name(hashes, start, count, top, length)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(j), key, np.int64)), pa.array(start + low), pa.array(count.astype(np.int32)), pa.array(top.astype(np.int32)), pa.array(told[item]), pa.array(core), pa.array(name)], names=names)
+
+    return work.select("key", "places", "text").mapInArrow(run, _NAMED)
 
 
 def _windows(work: DataFrame, length: int) -> DataFrame:
-    """(h, key, p, told) of each window of the listed places of each text; told: only to be counted."""
+    """(h, key, p, told) of each window of the listed places; told: only to be counted."""
 
     def run(batches):
         for batch in batches:
-            data, offsets = utf8_column(batch.column("text"))
-            for i, (key, places) in enumerate(zip(batch.column("key").to_pylist(), batch.column("places").to_pylist(), strict=True)):
-                for j in range(0, len(places), 4096):
-                    some = places[j : j + 4096]
-                    m = np.array([x["m"] for x in some])
-                    low = min(x["p"] for x in some)
-                    high = max(x["p"] + x["m"] for x in some) + length - 1
-                    start = np.repeat([x["p"] - low for x in some], m) + np.arange(m.sum()) - np.repeat(np.cumsum(m) - m, m)
-                    h = SpanHashes(data[offsets[i] + low : offsets[i] + high]).of(start, start + length)
-                    yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(np.full(len(h), key, np.int64)), pa.array(start + low), pa.array(np.repeat([x["told"] for x in some], m))], names=["h", "key", "p", "told"])
+            for own, key, p, m, _, told in _listed(batch):
+                low = int(p.min())
+                step, item = _spread(m)
+                start = p[item] - low + step
+                h = SpanHashes(own[low : int((p + m).max()) + length - 1]).of(start, start + length)
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(np.full(len(h), key, np.int64)), pa.array(start + low), pa.array(told[item])], names=["h", "key", "p", "told"])
 
     return work.select("key", "places", "text").mapInArrow(run, "h long, key long, p long, told boolean")
 
 
+def _settle(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """What repeats as a whole (key, p, m), and by key the places to be looked at more finely.
+
+    A group met once can't repeat. A name met twice repeats; where its group also has names met once, one copy of it is
+    told at the next level.
+    """
+    twice = rows.groupBy("grp").agg(F.count("*").alias("c")).where("c > 1").select("grp")
+    shared = cut_lineage(rows.join(twice, "grp"))
+    names = cut_lineage(shared.groupBy("grp", "name").agg(F.count("*").alias("c"), F.min(F.struct("key", "p", "m", "off", "told")).alias("one")))
+    many, single = names.where("c > 1"), names.where("c = 1")
+    whole = shared.where(~F.col("told")).join(many.select("grp", "name"), ["grp", "name"], "left_semi").select("key", "p", "m")
+    place = lambda told: F.struct("one.p", "one.m", "one.off", told.alias("told"))
+    again = many.join(single.select("grp").distinct(), "grp", "left_semi").select("one.key", place(F.lit(True)).alias("place"))
+    look = single.select("one.key", place(F.col("one.told")).alias("place")).union(again)
+    return whole, cut_lineage(look.groupBy("key").agg(F.collect_list("place").alias("places")))
+
+
 def _merge(grouped: DataFrame, length: int) -> DataFrame:
     """Maximal removed runs of each key from its repeated windows."""
 
@@ -128,23 +190,14 @@ def _merge(grouped: DataFrame, length: int) -> DataFrame:
 
 def removed_runs(keyed: DataFrame, length: int = 200, sample: int = 64) -> DataFrame:
     """(key, starts, ends) of the rows (key, text) that lose bytes; ends are exclusive. A key names one text."""
-    tuples = _tuples(keyed, length, sample)
-    twice = tuples.groupBy("sample").agg(F.count("*").alias("c")).where("c > 1").select("sample")
-    shared = cut_lineage(tuples.join(twice, "sample"))
-    names = shared.groupBy("sample", "name").agg(F.count("*").alias("c"), F.min(F.struct("key", "p", "m")).alias("one"))
-    names = cut_lineage(names)
-    whole = shared.join(names.where("c > 1").select("sample", "name"), ["sample", "name"], "left_semi").select("key", "p", "m")
-    single = names.where("c = 1")
-    mixed = single.select("sample").distinct()
-    told = names.where("c > 1").join(mixed, "sample", "left_semi")
-    look = single.select("one", F.lit(False).alias("told")).union(told.select("one", F.lit(True)))
-    look = look.groupBy("one.key").agg(F.collect_list(F.struct("one.p", "one.m", "told")).alias("places"))
-    look = cut_lineage(look)
-    # a tuple that occurs once lies in a row that isn't repeated; told windows may be counted again, as they are repeated
-    texts = keyed.join(broadcast_if_small(look, look.count(), MAX_KEYS), "key")
-    windows = cut_lineage(_windows(texts, length))
+    # a name met once lies in a row that isn't repeated; told places may be counted again, as they are repeated anyway
+    texts = lambda look: keyed.join(broadcast_if_small(look, look.count(), MAX_KEYS), "key")
+    whole, look = _settle(_tuples(keyed, length, sample))
+    blocks, look = _settle(_blocks(texts(look), length))
+    windows = cut_lineage(_windows(texts(look), length))
     again = windows.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h")
     fine = windows.where(~F.col("told")).join(again, "h", "left_semi").select("key", "p", F.lit(1).alias("m"))
+    whole = whole.union(blocks)
     places = whole.union(fine).groupBy("key").agg(F.collect_set(F.struct("p", "m")).alias("places"))
     return cut_lineage(_merge(places, length))
 
