@@ -25,7 +25,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -93,19 +93,18 @@ def low_shingles(docs: DataFrame, k: int) -> DataFrame:
     return docs.select("text").mapInArrow(run, "sid long, h long")
 
 
-def full_sets(docs: DataFrame, k: int) -> DataFrame:
-    """(sid, n, hs) of each row that isn't empty."""
+def full_sets(numbered: DataFrame, k: int) -> DataFrame:
+    """(num, n, hs) of each row (num, text)."""
 
     def run(batches):
         for batch in batches:
-            for _, sets in _sets_of(batch, k):
-                sets = [s for s in sets if len(s)]
+            nums = batch.column("num").to_numpy(zero_copy_only=False)
+            for at, sets in _sets_of(batch, k):
                 sizes = [len(s) for s in sets]
-                flat = np.concatenate(sets).view(np.int64) if sets else np.zeros(0, np.int64)
-                hs = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)), pa.array(flat))
-                yield pa.RecordBatch.from_arrays([pa.array([_signature(s)[0] for s in sets], pa.int64()), pa.array(sizes, pa.int32()), hs], names=["sid", "n", "hs"])
+                hs = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]).astype(np.int32)), pa.array(np.concatenate(sets).view(np.int64)))
+                yield pa.RecordBatch.from_arrays([pa.array(nums[at : at + len(sets)]), pa.array(sizes, pa.int32()), hs], names=["num", "n", "hs"])
 
-    return docs.select("text").mapInArrow(run, "sid long, n int, hs array<long>")
+    return numbered.select("num", "text").mapInArrow(run, "num long, n int, hs array<long>")
 
 
 class Trie:
@@ -194,112 +193,111 @@ class Trie:
 
 
 def _join_group(rows: pa.Table, percent: int) -> pa.Table:
-    """Links (sid, root of its class) that a trie over the rows finds."""
+    """Links (num, root of its class) that a trie over the rows finds; the root is the most central set of the class."""
     lists = rows["toks"].combine_chunks()
-    flat = lists.flatten()
-    h, df = flat.field("h").to_numpy(), flat.field("df").to_numpy()
-    order = np.lexsort([h, df])
-    fresh = np.concatenate([[True], (h[order][1:] != h[order][:-1]) | (df[order][1:] != df[order][:-1])])
-    rank = np.empty(len(h), np.int64)
-    rank[order] = np.cumsum(fresh)
+    _, rank = np.unique(lists.flatten().to_numpy(), return_inverse=True)
     edges = np.concatenate([[0], np.cumsum(lists.value_lengths().to_numpy())])
-    sid, n = rows["sid"].to_numpy(), rows["n"].to_numpy()
+    num, n = rows["num"].to_numpy(), rows["n"].to_numpy()
     trie, members = Trie(percent), []
     # sets without shingles of their own first: near copies then link to the common text
-    for i in sorted(range(len(sid)), key=lambda i: (n[i] - (edges[i + 1] - edges[i]), sid[i])):
+    for i in sorted(range(len(num)), key=lambda i: (n[i] - (edges[i + 1] - edges[i]), num[i])):
         trie.add(tuple(rank[edges[i] : edges[i + 1]].tolist()), int(n[i]))
-        members.append(int(sid[i]))
+        members.append(int(num[i]))
     pairs = [(members[i], members[trie.find(i)]) for i in range(len(members)) if trie.find(i) != i]
-    return pa.table({"a": pa.array([x for x, _ in pairs], pa.int64()), "b": pa.array([y for _, y in pairs], pa.int64())})
+    return pa.table({"num": pa.array([x for x, _ in pairs], pa.int64()), "root": pa.array([y for _, y in pairs], pa.int64())})
+
 
+def trie_roots(placed: DataFrame, sets: DataFrame, n_placed: int, percent: int) -> DataFrame:
+    """(num, root) within each (grp, part) of placed sets (num, grp, part); the sets' shingles move once."""
+    rows = sets.select("num", "n", "toks").join(broadcast_if_small(placed.select("num", "grp", "part"), n_placed, MAX_KEYS), "num")
+    return rows.groupBy("grp", "part").applyInArrow(lambda rows: _join_group(rows, percent), "num long, root long")
 
-def trie_links(sets: DataFrame, group: list[str], percent: int) -> DataFrame:
-    return sets.select(*group, "sid", "n", "toks").groupBy(*group).applyInArrow(lambda rows: _join_group(rows, percent), "a long, b long")
 
+def ordered_sets(docs: DataFrame, classes: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFrame]:
+    """Steps 1 and 2: (num, sid, sid2) of the sets left after step 1, and (num, n, need, toks) of those that may have a partner.
 
-def ordered_sets(docs: DataFrame, classes: DataFrame, k: int, percent: int) -> DataFrame:
-    """Steps 1 and 2: (sid, n, need, toks) of the sets that may have a partner; toks are (df, h), rarest first."""
+    A shingle in toks is one number that sorts by frequency (to 65,535, then equal) and then by hash.
+    """
     owners = low_shingles(docs, k).groupBy("h").agg(F.min("sid").alias("sid"), F.max("sid").alias("other"))
     alone = owners.where("sid = other").groupBy("sid").agg(F.count("*").alias("n_alone"))
     lacking = F.col("n") - least_overlap(F.col("n"), percent)  # shingles that a partner may lack
     alive = classes.join(alone, "sid", "left").where(F.coalesce("n_alone", F.lit(0)) <= lacking)
-    alive = cut_lineage(alive.select("sid", "th"))
-    keys = alive.select("th").distinct()
-    again = docs.select("text").withColumn("th", F.xxhash64("text")).join(broadcast_if_small(keys, alive.count(), MAX_KEYS), "th", "left_semi")
-    sets = cut_lineage(full_sets(again, k).dropDuplicates(["sid"]))
-    rows = sets.select("sid", F.explode("hs").alias("h")).repartition("h")
-    df = rows.groupBy("h").agg(F.count("*").alias("df")).where("df > 1")
-    toks = rows.join(df, "h").groupBy("sid").agg(F.sort_array(F.collect_list(F.struct("df", "h"))).alias("toks"))
+    alive = cut_lineage(alive.select("sid", "sid2", "th", F.monotonically_increasing_id().alias("num")))
+    again = docs.select("text").withColumn("th", F.xxhash64("text")).join(broadcast_if_small(alive.select("th", "num"), alive.count(), MAX_KEYS), "th")
+    # of repeated texts one stays; the shingles of a set are told once
+    sets = cut_lineage(full_sets(again, k).dropDuplicates(["num"]))
+    rows = sets.select("num", "n", F.explode("hs").alias("h"))
+    owned = rows.groupBy("h").agg(F.count("*").alias("df"))
+    key = F.call_function("shiftleft", F.least("df", F.lit(65535)).cast("long"), F.lit(48)).bitwiseOR(F.shiftrightunsigned("h", 16))
+    toks = rows.join(owned.where("df > 1"), "h").groupBy("num").agg(F.sort_array(F.collect_list(key)).alias("toks"), F.first("n").alias("n"))
     need = least_overlap(F.col("n"), percent)
-    return cut_lineage(sets.select("sid", "n").join(toks, "sid").withColumn("need", need).where(F.size("toks") >= need))
+    return alive.select("num", "sid", "sid2"), cut_lineage(toks.withColumn("need", need).where(F.size("toks") >= F.col("need")))
 
 
-def links(sets: DataFrame, percent: int, chunk: int = 96) -> DataFrame:
-    """Steps 3 and 4: links (a, b) enough to make the classes of the exact join."""
+def class_labels(sets: DataFrame, percent: int, chunk: int = 96) -> DataFrame:
+    """Steps 3 and 4: (num, cls) of every set in a candidate group; equal cls is linked."""
     prefix = F.slice("toks", 1, F.size("toks") - F.col("need") + 1)
-    tokens = cut_lineage(sets.select("sid", "n", F.explode(prefix).alias("t")).select("sid", "n", F.col("t.h").alias("h")))
-    leader = tokens.groupBy("h").agg(F.min("sid").alias("b"), F.count("*").alias("c")).where("c > 1").drop("c")
-    stars = tokens.join(leader, "h").select(F.col("sid").alias("a"), "b").distinct()
-    groups = connected_components(stars)
-    sizes = groups.groupBy("component").agg(F.ceil(F.count("*") / chunk).alias("chunks"))
-    placed = sets.join(groups.withColumnRenamed("id", "sid"), "sid").join(sizes, "component")
-    placed = placed.withColumn("part", F.pmod(F.xxhash64("sid"), F.col("chunks"))).withColumnRenamed("component", "grp")
-    placed = cut_lineage(placed)
-    found = cut_lineage(trie_links(placed, ["grp", "part"], percent))
-    large = placed.where("chunks > 1")
+    tokens = cut_lineage(sets.select("num", "n", F.explode(prefix).alias("h")))
+    leader = tokens.groupBy("h").agg(F.min("num").alias("b"), F.count("*").alias("c")).where("c > 1").drop("c")
+    stars = tokens.join(leader, "h").select(F.col("num").alias("a"), "b").distinct()
+    groups = connected_components(stars).toDF("num", "grp")
+    sizes = groups.groupBy("grp").agg(F.ceil(F.count("*") / chunk).alias("chunks"))
+    place = F.pmod(F.xxhash64("num", "chunks"), F.col("chunks")).alias("part")
+    placed = cut_lineage(groups.join(sizes, "grp").select("num", "grp", "chunks", place))
+    roots = trie_roots(placed, sets, placed.count(), percent)
+    placed = cut_lineage(placed.join(roots, "num", "left").select("num", "grp", "chunks", F.coalesce("root", "num").alias("cls")))
+    large = placed.where("chunks > 1").select("num", "grp", "cls")
     if large.limit(1).count() == 0:
-        return found
-
-    # one central set for each class of each chunk; these again in chunks until one holds them
-    def classed(rows, found):
-        labels = connected_components(found).withColumnRenamed("id", "sid").withColumnRenamed("component", "cls")
-        return rows.join(labels, "sid", "left").withColumn("cls", F.coalesce("cls", "sid"))
+        return placed.select("num", "cls")
 
-    large = cut_lineage(classed(large.drop("chunks"), found))
-    central = Window.partitionBy("grp", "part", "cls").orderBy(F.col("n") - F.size("toks"), "sid")
-    heads = large.withColumn("i", F.row_number().over(central)).where("i = 1").drop("i")
-    n_heads = None
+    # one central set for each class of each chunk (its root); these again in chunks until one holds them
+    heads = cut_lineage(large.where("num = cls").select("num", "grp"))
+    merged = cut_lineage(heads.select(F.col("num").alias("cls"), F.col("num").alias("top")))
+    before = None
     while True:
         sizes = heads.groupBy("grp").agg(F.ceil(F.count("*") / chunk).alias("chunks"))
-        heads = cut_lineage(heads.drop("chunks", "part").join(sizes, "grp").withColumn("part", F.pmod(F.xxhash64("sid", F.col("chunks")), F.col("chunks"))))
-        more = cut_lineage(trie_links(heads, ["grp", "part"], percent))
-        found = cut_lineage(found.union(more))
-        left = heads.where("chunks > 1")
-        count = left.count()
-        if count == 0 or n_heads is not None and count > 0.7 * n_heads:
-            break  # strays of many kinds: the last step compares them
-        n_heads = count
-        heads = classed(left.drop("cls"), found)
-        heads = heads.withColumn("i", F.row_number().over(central)).where("i = 1").drop("i")
-
-    large = cut_lineage(classed(large.drop("cls"), found).select("sid", "n", "grp", "cls"))
+        heads = cut_lineage(heads.join(sizes, "grp").select("num", "grp", "chunks", place))
+        roots = cut_lineage(trie_roots(heads, sets, heads.count(), percent))
+        merged = cut_lineage(merged.join(roots.toDF("top", "root"), "top", "left").select("cls", F.coalesce("root", "top").alias("top")))
+        heads = heads.where("chunks > 1").join(roots, "num", "left_anti").select("num", "grp")
+        heads = cut_lineage(heads)
+        count = heads.count()
+        if count == 0 or before is not None and count > 0.7 * before:
+            break  # classes of many kinds: the last step compares them
+        before = count
+
+    large = cut_lineage(large.join(merged, "cls").select("num", "grp", F.col("top").alias("cls")))
     by_class = large.groupBy("grp", "cls").agg(F.count("*").alias("c"))
     main = by_class.groupBy("grp").agg(F.max_by("cls", F.struct("c", "cls")).alias("main"), F.count("*").alias("kinds")).where("kinds > 1")
-    open_sets = large.join(main, "grp").select("sid", "cls", "main")
-    own = tokens.join(open_sets, "sid")
-    a = own.where("cls <> main").select("h", F.col("sid").alias("a"), F.col("n").alias("na"), F.col("cls").alias("ca"))
-    b = own.select("h", F.col("sid").alias("b"), F.col("n").alias("nb"), F.col("cls").alias("cb"), (F.col("cls") == F.col("main")).alias("in_main"))
+    own = tokens.join(large.join(main, "grp").select("num", "cls", "main"), "num")
+    a = own.where("cls <> main").select("h", F.col("num").alias("a"), F.col("n").alias("na"), F.col("cls").alias("ca"))
+    b = own.select("h", F.col("num").alias("b"), F.col("n").alias("nb"), F.col("cls").alias("cb"), (F.col("cls") == F.col("main")).alias("in_main"))
     once = F.col("in_main") | (F.col("a") < F.col("b"))
     near = F.lit(100) * F.least("na", "nb") >= F.lit(percent) * F.greatest("na", "nb")
-    pairs = a.join(b, "h").where((F.col("ca") != F.col("cb")) & once & near).select("a", "b", "na", "nb").distinct()
-    x = sets.select(F.col("sid").alias("a"), F.transform("toks", lambda t: t.h).alias("x"))
-    y = sets.select(F.col("sid").alias("b"), F.transform("toks", lambda t: t.h).alias("y"))
-    both = F.size(F.array_intersect("x", "y"))
-    checked = pairs.join(x, "a").join(y, "b").withColumn("o", both)
-    late = checked.where(F.lit(100) * F.col("o") >= F.lit(percent) * (F.col("na") + F.col("nb") - F.col("o"))).select("a", "b")
-    return cut_lineage(found.union(late))
+    pairs = a.join(b, "h").where((F.col("ca") != F.col("cb")) & once & near).select("a", "b", "na", "nb", "ca", "cb").distinct()
+    x = sets.select(F.col("num").alias("a"), F.col("toks").alias("x"))
+    y = sets.select(F.col("num").alias("b"), F.col("toks").alias("y"))
+    checked = pairs.join(x, "a").join(y, "b").withColumn("o", F.size(F.array_intersect("x", "y")))
+    late = checked.where(F.lit(100) * F.col("o") >= F.lit(percent) * (F.col("na") + F.col("nb") - F.col("o")))
+    late = cut_lineage(late.select(F.col("ca").alias("a"), F.col("cb").alias("b")).distinct())
+    small = placed.where("chunks = 1").select("num", "cls")
+    if late.limit(1).count() == 0:
+        return small.union(large.select("num", "cls"))
+    final = connected_components(late).toDF("cls", "component")
+    return small.union(large.join(final, "cls", "left").select("num", F.coalesce("component", "cls")))
 
 
 def classes_of(docs: DataFrame, k: int = 5, percent: int = 80, chunk: int = 96) -> DataFrame:
     """doc_id, n_shingles and component_id of each row of docs, and th, the hash of its text."""
     rows = cut_lineage(signatures(docs, k))
     classes = cut_lineage(rows.where("n > 0").groupBy("sid", "sid2").agg(F.min("doc_id").alias("first_id"), F.min("th").alias("th"), F.first("n").alias("n")))
-    sets = ordered_sets(docs, classes, k, percent)
-    labels = connected_components(links(sets, percent, chunk)).withColumnRenamed("id", "sid")
-    named = classes.select("sid", "sid2", "first_id").join(labels, "sid", "left")
-    ids = named.where("component is not null").groupBy("component").agg(F.min("first_id").alias("linked_id"))
-    named = named.join(ids, "component", "left").select("sid", "sid2", F.coalesce("linked_id", "first_id").alias("component_id"))
-    out = rows.join(named, ["sid", "sid2"], "left")
+    alive, sets = ordered_sets(docs, classes, k, percent)
+    labels = class_labels(sets, percent, chunk).join(alive, "num").select("sid", "sid2", "cls")
+    named = cut_lineage(labels.join(classes.select("sid", "sid2", "first_id"), ["sid", "sid2"]))
+    ids = named.groupBy("cls").agg(F.min("first_id").alias("linked_id"))
+    linked = named.join(ids, "cls").select("sid", "sid2", "linked_id")
+    names = classes.join(linked, ["sid", "sid2"], "left").select("sid", "sid2", F.coalesce("linked_id", "first_id").alias("component_id"))
+    out = rows.join(names, ["sid", "sid2"], "left")
     own = F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), own.alias("component_id"), "th")
 
