@@ -40,6 +40,6 @@ def mahalanobis_raw(wide: DataFrame, history: DataFrame, columns: list[str], cut
 
 def series(values: DataFrame, value: str = "x", times: float = 3.0) -> DataFrame:
     """z-scores of one series: on a sparse one nearly every non-zero value is flagged."""
-    moments = values.agg(F.avg(value).alias("mean"), F.stddev_pop(value).alias("std"))
+    moments = values.agg(F.avg(value).alias("mean"), F.stddev_samp(value).alias("std"))
     out = values.crossJoin(F.broadcast(moments)).withColumn("z", F.try_divide(F.col(value) - F.col("mean"), F.col("std")))
     return out.withColumn("flag", F.abs("z") > times)

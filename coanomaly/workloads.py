@@ -661,7 +661,7 @@ def base_mahalanobis_raw(spark, sf):
     return out.select("region_id", "slot", F.round("distance", 4).alias("distance"), "flag")
 
 
-@query("with s as (select i::int i, (case i when 10 then 1 when 40 then 1 when 70 then 2 else 0 end)::double x from range(100) r(i)), m as (select avg(x) mean, stddev_pop(x) sd from s) select i, x, round((x - mean) / sd, 6) z, abs((x - mean) / sd) > 3 flag from s, m")
+@query("with s as (select i::int i, (case i when 10 then 1 when 40 then 1 when 70 then 2 else 0 end)::double x from range(100) r(i)), m as (select avg(x) mean, stddev_samp(x) sd from s) select i, x, round((x - mean) / sd, 6) z, abs((x - mean) / sd) > 3 flag from s, m")
 def base_sparse_series(spark, sf):
     """Ninety-seven zeros and three events: every event is flagged."""
     i = F.col("id")
@@ -848,10 +848,12 @@ def scan_topic_rates(spark, sf):
 
 _KL = f"""with {FE}, c as (select region_id, event_id, category from inst where source = 'C'),
 d as (select region_id from (select region_id, count(*) n from c group by region_id) order by n desc, region_id limit 2), x as (select unnest([1, 2, 4, 8, 16, 32]) x),
-t as (select region_id, category, count(*)::double / sum(count(*)) over (partition by region_id) p from c join d using (region_id) group by all),
-s as (select x, region_id, category, count(*)::double / sum(count(*)) over (partition by x, region_id) q from c join d using (region_id) cross join x where event_id % x = 0 group by all),
+tn as (select region_id, category, count(*)::double n from c join d using (region_id) group by region_id, category),
+t as (select region_id, category, n / sum(n) over (partition by region_id) p from tn),
+sn as (select x, region_id, category, count(*)::double n from c join d using (region_id) cross join x where event_id % x = 0 group by x, region_id, category),
+s as (select x, region_id, category, n / sum(n) over (partition by x, region_id) q from sn),
 g as (select x.x, t.* from t cross join x)
-select g.x, g.region_id, round(sum(p * ln(p / greatest(coalesce(q, 0), 1e-9::double))), 6) kl from g left join s on s.x = g.x and s.region_id = g.region_id and s.category = g.category group by all"""
+select g.x, g.region_id, round(sum(p * ln(p / greatest(coalesce(q, 0), 1e-9::double))), 6) kl from g left join s on s.x = g.x and s.region_id = g.region_id and s.category = g.category group by g.x, g.region_id"""
 
 
 @query(_KL)
