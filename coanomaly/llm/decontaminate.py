@@ -7,7 +7,7 @@ items' windows, so neighbouring hits extend to the whole shared passage. An item
 window, found through grams of its own length.
 
 Defined results: null or empty texts have no words and no hits; rows repeated with the same id and text are each
-reported, as are different texts with one id; items with one id count once; an empty benchmark hits nothing; other
+reported, as are different texts with one id; items with one id count once, and an item without id marks words but isn't counted; an empty benchmark hits nothing; other
 columns are ignored.
 """
 
@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from .common import broadcast_if_small, cut_lineage, table, words_of
 
-#: Broadcast limits: rows of the benchmark's fingerprints and windows, and of candidate ids (8 to 100 bytes each).
+#: Broadcast limits: rows of the benchmark's fingerprints and windows, and of candidate texts (8 to 100 bytes each).
 MAX_FINGERPRINTS, MAX_WINDOWS, MAX_IDS = 2_000_000, 500_000, 2_000_000
 
 
@@ -51,12 +51,16 @@ def window_minima(g: Column, w: int) -> Column:
     return _head(size, F.size(g) - w + 1)
 
 
+def _salted(hashes: Column, n: int) -> Column:
+    return F.transform(hashes, lambda x: F.xxhash64(x, F.lit(n)))
+
+
 def fingerprints(rows: DataFrame, span: int, k: int, short: list[int]) -> DataFrame:
     """Adds ``fp``, the distinct fingerprints of the words ``w``; consumes ``w``."""
     rows = rows.withColumn("h", F.transform("w", lambda w: F.xxhash64(w)))
     rows = rows.withColumn("g", grams(F.col("h"), k))
     parts = [window_minima(F.col("g"), span - k + 1)]
-    parts += [F.transform(grams(F.col("h"), n), lambda x, n=n: F.xxhash64(x, F.lit(n))) for n in short]
+    parts += [_salted(grams(F.col("h"), n), n) for n in short]
     return rows.withColumn("fp", F.array_distinct(F.concat(*parts))).drop("h", "g", "w")
 
 
@@ -93,9 +97,9 @@ def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 10, k: int
     )
     per_doc = cut_lineage(per_doc)
 
-    ids = per_doc.where("shared = 1").select("doc_id").distinct()
-    again = text.join(broadcast_if_small(ids, ids.count(), MAX_IDS), "doc_id", "left_semi")
-    again = again.select("doc_id", F.xxhash64("text").alias("th"), words_of(F.col("text")).alias("w"))
+    marked = per_doc.where("shared = 1").select("th").distinct()
+    again = text.withColumn("th", F.xxhash64("text")).join(broadcast_if_small(marked, marked.count(), MAX_IDS), "th", "left_semi")
+    again = again.select("doc_id", "th", words_of(F.col("text")).alias("w"))
     hits = windows(again, [*short, span]).join(broadcast_if_small(item_windows, n_windows, MAX_WINDOWS), ["len", "gram"])
     per_hit = hits.groupBy("doc_id", "th").agg(
         F.array_sort(F.collect_set(F.struct("pos", (F.col("pos") + F.col("len")).alias("end")))).alias("spans"),
@@ -127,7 +131,7 @@ sizes as (select distinct n from iw),
 dw as (select rid, n, p, array_to_string(w[p + 1 : p + n], ' ') g from (select rid, n, w, unnest(range(greatest(len(w) - n + 1, 0))) p from d, sizes)),
 hits as (select rid, p, n, item_id from dw join iw using (n, g)),
 pos as (select rid, count(*) n_hit from (select distinct rid, unnest(range(p, p + n)) x from hits) group by rid),
-its as (select rid, count(*) n_items, string_agg(item, ',' order by item) items from (select distinct rid, item_id::varchar item from hits) group by rid)
+its as (select rid, count(item) n_items, string_agg(item, ',' order by item) items from (select distinct rid, item_id::varchar item from hits) group by rid)
 select doc_id, len(w)::bigint n_words, coalesce(n_hit, 0)::bigint n_hit, coalesce(n_items, 0)::bigint n_items,
        sha256(coalesce(items, '')) items_sha256, coalesce(n_hit, 0) > 0 contaminated
 from d left join pos using (rid) left join its using (rid)"""

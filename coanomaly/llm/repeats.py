@@ -160,7 +160,8 @@ def _settle(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     A group met once can't repeat. A name met twice repeats; where its group also has names met once, one copy of it is
     told at the next level.
     """
-    twice = rows.groupBy("grp").agg(F.count("*").alias("c")).where("c > 1").select("grp")
+    # written first, so that the join reads both sides from plain shuffles and a hot group's rows can be split
+    twice = cut_lineage(rows.groupBy("grp").agg(F.count("*").alias("c")).where("c > 1").select("grp"))
     shared = cut_lineage(rows.join(twice, "grp"))
     names = cut_lineage(shared.groupBy("grp", "name").agg(F.count("*").alias("c"), F.min(F.struct("key", "p", "m", "off", "told")).alias("one")))
     many, single = names.where("c > 1"), names.where("c = 1")
