@@ -12,9 +12,9 @@ Equal shingle sets are one *set* from the start. Then, in steps that each lose n
    shared beginnings are counted once, and a subtree is left when what remains on either side can't reach the overlap
    that its sizes need, or when it only holds sets of the same class already.
 4. Groups larger than ``chunk`` are cut into chunks, each with a trie of its own; then one central set for each class and
-   chunk meets those of the other chunks; what is then still in different classes of one group is compared exactly, pair
-   by pair of sets that share a prefix shingle. Near copies of one text join a class in the first two passes, so only
-   strays are left for the last.
+   chunk meets those of the other chunks; the sets that are then not in a group's largest class are strays, and chunks of
+   strays are traversed against the tries of all chunks of their group. Near copies of one text join a class in the first
+   two passes, so few strays are left for the last.
 
 Defined results: null and blank texts have no shingles, link with nothing and keep their own id; rows that repeat an id
 are separate texts of which the class's smallest id is reported; null ids join classes but never name one unless alone;
@@ -23,6 +23,8 @@ an empty table gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
+from bisect import bisect_right
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -127,19 +129,22 @@ class Trie:
             i = self.up[i]
         return i
 
+    def new(self, size: int, same: int | None = None) -> int:
+        """The number of a new set, in a class of its own or that of another set."""
+        self.sizes.append(size)
+        self.up.append(len(self.up) if same is None else same)
+        return len(self.up) - 1
+
     def add(self, ranks: tuple[int, ...], size: int) -> int:
         """Probe with a set, join the classes that it links to, insert it; its number."""
-        me = len(self.sizes)
-        self.sizes.append(size)
-        self.up.append(me)
-        if self.root[self.ANY] is not None:
-            self._probe(me, ranks, size)
-        self._insert(me, ranks, size)
+        me = self.new(size)
+        self.probe(me, ranks, size)
+        self.insert(me, ranks, size)
         return me
 
-    def _probe(self, me: int, ranks: tuple[int, ...], size: int) -> None:
-        from bisect import bisect_right
-
+    def probe(self, me: int, ranks: tuple[int, ...], size: int) -> None:
+        if self.root[self.ANY] is None:
+            return
         own, total, percent = set(ranks), len(ranks), self.percent
         stack = [(self.root, 0)]
         while stack:
@@ -170,7 +175,7 @@ class Trie:
         node[self.LEAST] = min(node[self.LEAST], size)
         node[self.ROOM] = max(node[self.ROOM], room)
 
-    def _insert(self, me: int, ranks: tuple[int, ...], size: int) -> None:
+    def insert(self, me: int, ranks: tuple[int, ...], size: int) -> None:
         node, at = self.root, 0
         self._touch(node, me, size, len(ranks))
         while at < len(ranks):
@@ -207,6 +212,26 @@ def _join_group(rows: pa.Table, percent: int) -> pa.Table:
     return pa.table({"num": pa.array([x for x, _ in pairs], pa.int64()), "root": pa.array([y for _, y in pairs], pa.int64())})
 
 
+def _cross_group(rows: pa.Table, percent: int) -> pa.Table:
+    """Links (a, b) between classes: the rows to probe with meet a trie of the other rows, where a class is one already."""
+    lists = rows["toks"].combine_chunks()
+    _, rank = np.unique(lists.flatten().to_numpy(), return_inverse=True)
+    edges = np.concatenate([[0], np.cumsum(lists.value_lengths().to_numpy())])
+    n, cls, probing = rows["n"].to_numpy(), rows["cls"].to_pylist(), rows["probe"].to_pylist()
+    trie, first = Trie(percent), {}
+    for i in sorted(range(len(n)), key=lambda i: (probing[i], rows["num"][i].as_py())):
+        ranks, size = tuple(rank[edges[i] : edges[i + 1]].tolist()), int(n[i])
+        me = trie.new(size, first.get(cls[i]))
+        first.setdefault(cls[i], me)
+        if probing[i]:
+            trie.probe(me, ranks, size)
+        else:
+            trie.insert(me, ranks, size)
+    name = {i: c for c, i in first.items()}
+    pairs = [(c, name[trie.find(i)]) for c, i in first.items() if trie.find(i) != i]
+    return pa.table({"a": pa.array([x for x, _ in pairs], pa.int64()), "b": pa.array([y for _, y in pairs], pa.int64())})
+
+
 def trie_roots(placed: DataFrame, sets: DataFrame, n_placed: int, percent: int) -> DataFrame:
     """(num, root) within each (grp, part) of placed sets (num, grp, part); the sets' shingles move once."""
     rows = sets.select("num", "n", "toks").join(broadcast_if_small(placed.select("num", "grp", "part"), n_placed, MAX_KEYS), "num")
@@ -234,7 +259,7 @@ def ordered_sets(docs: DataFrame, classes: DataFrame, k: int, percent: int) -> t
     return alive.select("num", "sid", "sid2"), cut_lineage(toks.withColumn("need", need).where(F.size("toks") >= F.col("need")))
 
 
-def class_labels(sets: DataFrame, percent: int, chunk: int = 96) -> DataFrame:
+def class_labels(sets: DataFrame, percent: int, chunk: int = 384) -> DataFrame:
     """Steps 3 and 4: (num, cls) of every set in a candidate group; equal cls is linked."""
     prefix = F.slice("toks", 1, F.size("toks") - F.col("need") + 1)
     tokens = cut_lineage(sets.select("num", "n", F.explode(prefix).alias("h")))
@@ -269,17 +294,16 @@ def class_labels(sets: DataFrame, percent: int, chunk: int = 96) -> DataFrame:
     large = cut_lineage(large.join(merged, "cls").select("num", "grp", F.col("top").alias("cls")))
     by_class = large.groupBy("grp", "cls").agg(F.count("*").alias("c"))
     main = by_class.groupBy("grp").agg(F.max_by("cls", F.struct("c", "cls")).alias("main"), F.count("*").alias("kinds")).where("kinds > 1")
-    own = tokens.join(large.join(main, "grp").select("num", "cls", "main"), "num")
-    a = own.where("cls <> main").select("h", F.col("num").alias("a"), F.col("n").alias("na"), F.col("cls").alias("ca"))
-    b = own.select("h", F.col("num").alias("b"), F.col("n").alias("nb"), F.col("cls").alias("cb"), (F.col("cls") == F.col("main")).alias("in_main"))
-    once = F.col("in_main") | (F.col("a") < F.col("b"))
-    near = F.lit(100) * F.least("na", "nb") >= F.lit(percent) * F.greatest("na", "nb")
-    pairs = a.join(b, "h").where((F.col("ca") != F.col("cb")) & once & near).select("a", "b", "na", "nb", "ca", "cb").distinct()
-    x = sets.select(F.col("num").alias("a"), F.col("toks").alias("x"))
-    y = sets.select(F.col("num").alias("b"), F.col("toks").alias("y"))
-    checked = pairs.join(x, "a").join(y, "b").withColumn("o", F.size(F.array_intersect("x", "y")))
-    late = checked.where(F.lit(100) * F.col("o") >= F.lit(percent) * (F.col("na") + F.col("nb") - F.col("o")))
-    late = cut_lineage(late.select(F.col("ca").alias("a"), F.col("cb").alias("b")).distinct())
+    open_sets = large.join(main, "grp").withColumn("stray", F.col("cls") != F.col("main"))
+    cuts = open_sets.groupBy("grp").agg(F.ceil(F.count("*") / chunk).alias("cm"), F.ceil(F.count_if("stray") / chunk).alias("cs"))
+    open_sets = cut_lineage(open_sets.join(cuts, "grp").select("num", "grp", "cls", "stray", "cm", "cs"))
+    every = lambda c: F.explode(F.sequence(F.lit(0).cast("long"), F.col(c) - 1))
+    members = open_sets.select("num", "grp", "cls", every("cs").alias("i"), F.pmod(F.xxhash64("num"), F.col("cm")).alias("j"), F.lit(False).alias("probe"))
+    strays = open_sets.where("stray").select("num", "grp", "cls", F.pmod(F.xxhash64("num"), F.col("cs")).alias("i"), every("cm").alias("j"), F.lit(True).alias("probe"))
+    meet = cut_lineage(members.unionByName(strays))
+    rows = sets.select("num", "n", "toks").join(broadcast_if_small(meet, meet.count(), MAX_KEYS), "num")
+    late = rows.groupBy("grp", "i", "j").applyInArrow(lambda rows: _cross_group(rows, percent), "a long, b long")
+    late = cut_lineage(late.distinct())
     small = placed.where("chunks = 1").select("num", "cls")
     if late.limit(1).count() == 0:
         return small.union(large.select("num", "cls"))
@@ -287,7 +311,7 @@ def class_labels(sets: DataFrame, percent: int, chunk: int = 96) -> DataFrame:
     return small.union(large.join(final, "cls", "left").select("num", F.coalesce("component", "cls")))
 
 
-def classes_of(docs: DataFrame, k: int = 5, percent: int = 80, chunk: int = 96) -> DataFrame:
+def classes_of(docs: DataFrame, k: int = 5, percent: int = 80, chunk: int = 384) -> DataFrame:
     """doc_id, n_shingles and component_id of each row of docs, and th, the hash of its text."""
     rows = cut_lineage(signatures(docs, k))
     classes = cut_lineage(rows.where("n > 0").groupBy("sid", "sid2").agg(F.min("doc_id").alias("first_id"), F.min("th").alias("th"), F.first("n").alias("n")))

@@ -57,7 +57,7 @@ def corpus(seed, n=150):
     return list(enumerate(texts, 10)) + [(10, texts[0]), (11, "other text under the same id as before"), (None, texts[3]), (None, None)]
 
 
-@pytest.mark.parametrize("chunk", [3, 20, 96])
+@pytest.mark.parametrize("chunk", [3, 20, 384])
 def test_equals_brute_force(spark, chunk):
     rows = corpus(chunk)
     assert run(spark, rows, chunk=chunk) == brute(rows)
