@@ -36,8 +36,11 @@ def text_words(docs: DataFrame, n_tokens: int = 5000, n_grams: int = 2000) -> Da
     """Cells of documents: hashed tokens and hashed character trigrams as two word sets."""
     low = F.lower(F.coalesce("text", F.lit("")))
     tokens = docs.select(F.col("doc_id"), F.lit("tok").alias("word_set"), F.explode(F.split(F.trim(low), r"\s+")).alias("t")).where("t <> ''")
-    starts = F.sequence(F.lit(1), F.greatest(F.length(low) - 2, F.lit(1)))
-    grams = docs.select(F.col("doc_id"), F.lit("tri").alias("word_set"), F.explode(F.transform(starts, lambda i: F.substring(low, i, F.lit(3)))).alias("t")).where(F.length("t") == 3)
+    # characters once, then joined to their neighbours: nothing outside is named in the lambdas, so nothing is evaluated again
+    chars = docs.select("doc_id", F.split(low, "").alias("c")).where(F.size("c") >= 3)
+    join = lambda x, y: F.concat(x, y)
+    rest = lambda k: F.slice("c", k + 1, F.size("c") - k)
+    grams = chars.select("doc_id", F.lit("tri").alias("word_set"), F.explode(F.zip_with(F.zip_with("c", rest(1), join), rest(2), join)).alias("t")).where("t is not null")
     size = F.when(F.col("word_set") == "tok", n_tokens).otherwise(n_grams)
     both = tokens.unionByName(grams).withColumn("word_id", F.pmod(F.crc32(F.col("t").cast("binary")), size).cast("int"))
     return both.groupBy("doc_id", "word_set", "word_id").agg(F.count("*").cast("double").alias("n"))

@@ -963,3 +963,79 @@ def stream_scan(spark, sf):
     scored = fx.event_scored(spark, sf, both, scans=[S2 - 1])
     seeds = scan.seed(scan.entry_evidence(scored, fx.EVENT_CONFIG), discs.disc_sets(fx.nations(spark, sf), 300.0), fx.EVENT_CONFIG)
     return _scan_out(scan.run(seeds, fx.EVENT_CONFIG)[0])
+
+
+# ---- illustrations, case study, sparsity, sweeps
+
+@query("""with i(source, category, region_id, slot, n) as (values ('1','a',5,1,0), ('1','b',5,2,1), ('2','a',5,2,0), ('2','b',5,2,2), ('1','a',4,3,1), ('2','b',5,3,2), ('1','b',5,3,1))
+select region_id::bigint region_id, slot::bigint slot, sum(case when source = '1' and category = 'a' then n else 0 end)::double s1_a, sum(case when source = '1' and category = 'b' then n else 0 end)::double s1_b,
+  sum(case when source = '2' and category = 'a' then n else 0 end)::double s2_a, sum(case when source = '2' and category = 'b' then n else 0 end)::double s2_b from i where n > 0 group by all""")
+def entry_vectors(spark, sf):
+    """Count vectors of entries over the categories of two sources, on a small grid; region 5 in slot 2 has 0, 1, 0, 2."""
+    rows = [("1", "b", 5, 2, 1.0), ("2", "b", 5, 2, 2.0), ("1", "a", 4, 3, 1.0), ("2", "b", 5, 3, 2.0), ("1", "b", 5, 3, 1.0)]
+    i = spark.createDataFrame(rows, "source string, category string, region_id long, slot long, n double")
+    of = lambda s, c: F.sum(F.when((F.col("source") == s) & (F.col("category") == c), F.col("n")).otherwise(0.0)).alias(f"s{s}_{c}")
+    return i.groupBy("region_id", "slot").agg(*[of(s, c) for s in "12" for c in "ab"])
+
+
+@query("""with u as (select distinct user_id from events), k as (select count(*) n from u),
+e as (select user_id, floor(epoch(ts))::bigint // 7200 slot, (cast(json_extract(props, '$.k') as bigint) % 10) c from events where event_type = 'error' group by all)
+select count(*) seen, (select n from k) * 360 * 10 cells, round(1 - count(*) / ((select n from k) * 3600)::double, 6) zero_share from e""")
+def zero_share_users(spark, sf):
+    """Share of zeros of the sparse source with users as regions: above nine tenths at every size."""
+    seen = fx.event_entries(spark, sf, by_user=True).where("source = 'C'").agg(F.count("*").alias("seen"))
+    n = table(spark, sf, "events").agg(F.count_distinct("user_id").alias("n"))
+    out = seen.crossJoin(n).select("seen", (F.col("n") * 3600).alias("cells"))
+    return out.withColumn("zero_share", F.round(1 - F.col("seen") / F.col("cells"), 6))
+
+
+_CASE = f"""{ALL_FT}, c as (select td.region_id, td.slot, td.source, td.prop, td.category, greatest(coalesce(mu, 0), 0.001::double) mu, greatest(coalesce(var, 0), 0.001::double) var,
+  case when source = 'C' then td.x + (td.slot = 303 and category = 'BUILDING')::int else coalesce(mu + (case when prop = 'in' then 1.6::double else 1.4::double end) * sqrt(var), td.x) end x
+  from td left join th using (region_id, source, prop, category) where td.region_id in (10, 11) and td.slot in (303, 304)),
+s as (select *, case when source = 'C' then {pois('x', 'mu')} else greatest((x - mu) ** 2 / var - ln(greatest(x / mu, 0.001::double)), 0) end stat from c)"""
+
+
+@query(f"{_CASE} select region_id, slot, source, prop, category, round({cdf('stat')}, 5) degree from s")
+def case_study(spark, sf):
+    """The degrees of each property in the two regions and slots of the first injected event."""
+    rows = fx.trade_entries(spark, sf)
+    stats, truth = fx.trade_stats(rows), fx.injected_truth(spark).where("event_id = 1")
+    loud = fx.inject(fx.trade_dense(spark, sf, rows, 303, 304), stats, truth)
+    scored = fx.trade_scored(loud.join(truth.select("region_id"), "region_id", "left_semi"), stats, [304], "series")
+    return scored.select("region_id", "slot", "source", "prop", "category", F.round("degree", 5).alias("degree"))
+
+
+@query()
+def scan_verdicts(spark, sf):
+    """Scans of the last day judged by the archive of the scans before: the final anomalies."""
+    scans = list(range(S2 - 23, S2 + 1, 2))
+    seeds, config = _seeds(spark, sf, scans=scans)
+    sky = io.checkpoint(scan.brute_force(seeds, config))
+    past, now = sky.where(F.col("scan_ts") <= S2 - 12), sky.where(F.col("scan_ts") > S2 - 12)
+    judged = verdict.norm(now, past).where("verdict")
+    return verdict.top(judged, 5).select("scan_ts", "entries", F.round("norm", 6).alias("norm"), "rank")
+
+
+@query()
+def delta_sweep(spark, sf):
+    """Region sets, candidates and scored subsets as the disc grows."""
+    scored = io.checkpoint(scan.entry_evidence(fx.event_scored(spark, sf), fx.EVENT_CONFIG))
+    rows = []
+    for delta in (300.0, 400.0, 500.0):
+        sets = io.checkpoint(discs.disc_sets(fx.nations(spark, sf), delta))
+        seeds = scan.seed(scored, sets, fx.EVENT_CONFIG)
+        _, n = scan.run(seeds, fx.EVENT_CONFIG)
+        rows.append((delta, sets.count(), scan.all_candidates(seeds), n))
+    return spark.createDataFrame(rows, "delta double, sets long, candidates long, scored long")
+
+
+@query()
+def topics_documents(spark, sf):
+    """Topics over the documents table: hashed tokens and character trigrams as two word sets, language and source as features."""
+    docs = table(spark, sf, "documents").select("doc_id", "text", "lang")
+    langs = ["de", "en", "es", "fr"]
+    wide = docs.select("doc_id", *[(F.col("lang") == v).cast("double").alias(v) for v in langs]).fillna(0.0)
+    cells = words.text_words(docs, 500, 300)
+    packed = words.pack(cells, words.standardised(wide, "doc_id", langs), ["tok", "tri"])
+    fitted = model.fit(packed, ["tok", "tri"], [500, 300], k=4, rounds=2, sampler="expected", optimise_every=2, evaluations=3, sweeps=2)
+    return model.theta(fitted).select("doc_id", F.posexplode("theta").alias("topic", "p"))
