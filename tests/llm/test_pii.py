@@ -40,3 +40,27 @@ def test_mask(spark):
     rows = [(1, "so a@b.cd and 1.2.3.4!"), (2, "none"), (3, None)]
     out = {r.doc_id: r.text for r in pii.mask(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert out == {1: "so [EMAIL] and [IP]!", 2: "none", 3: None}
+
+
+def test_contexts_without_delimiter_and_their_second_generation_at_the_defaults(spark):
+    """Seeds trust "reach them under", its plain numbers trust "ring", which stands beside no seed at all."""
+    rows = [(i, f"reach them under +1 555 010 77{i:02}") for i in range(6)]
+    rows += [(10 + i, f"reach them under 555 010 88{i:02}") for i in range(4)]
+    rows += [(20 + i, f"ring 555 010 88{i:02}") for i in range(4)] + [(30, "ring 555 010 9999"), (31, "we walked under 555 010 9999"), (32, "count 555 010 8888888")]
+    out = {r.doc_id: r.spans for r in pii.find(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert all(out[10 + i] == "phone:17:29" and out[20 + i] == "phone:5:17" for i in range(4)) and out[30] == "phone:5:17"
+    assert out[32] == ""
+
+
+def test_a_context_mostly_before_ordinary_words_is_not_trusted(spark):
+    rows = [(i, f"under +1 555 010 77{i:02}") for i in range(6)] + [(10, "under 555 010 8800")] + [(20 + i, "under trees") for i in range(9)]
+    out = {r.doc_id: r.spans for r in pii.find(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert out[10] == "" and out[0] == "phone:6:21"
+
+
+def test_counts_meet_the_contexts_of_values():
+    text = "Call:\n (555) 010 7788 now. ip=fe80::1:2, x@host; " + "w" * 90 + " 5550107788"
+    found = pii.candidates(text, [])
+    assert [text[s:e] for s, e, _ in found] == ["(555) 010 7788", "fe80::1:2", "x@host", "5550107788"]
+    keys = {p for row in pii.contexts(text, [v[:2] for v in found]) for p in row if p}
+    assert set(pii.count_contexts([text], frozenset(keys))) == keys
