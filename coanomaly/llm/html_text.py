@@ -46,11 +46,11 @@ CUES = {
     "content": "article content post entry story main text prose body articlebody",
 }
 _CUE = {word: cue for cue, words in CUES.items() for word in words.split()}
-_TAG = re.compile(r"<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>")
 _LOOSE = re.compile(r"<(/?)([a-zA-Z][a-zA-Z0-9:-]*)([^>]*)>")
 _ATTR = re.compile(r"(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
 _HIDDEN = re.compile(r"\bhidden\b|display\s*:\s*none|aria-hidden\s*=\s*[\"']?true", re.I)
 _PUNCT = re.compile(r"[.,;:!?]")
+_STOP = re.compile(r"[>\"']")
 
 
 @functools.lru_cache(maxsize=20_000)
@@ -66,6 +66,21 @@ def cues(tag: str, attrs: str) -> tuple[str, ...]:
     return tuple(sorted(out))
 
 
+def tag_end(s: str, at: int, dead: set[int]) -> int:
+    """Place of the first > outside quotes, or -1. ``dead`` has the quotes from which none is reached, so that no text is searched twice."""
+    met = []
+    while m := _STOP.search(s, at):
+        if m[0] == ">":
+            return m.start()
+        met.append(m.start())
+        close = -1 if m.start() in dead else s.find(m[0], m.end())
+        if close < 0:
+            break
+        at = close + 1
+    dead.update(met)
+    return -1
+
+
 class Page:
     """parent[i] < i for each node; text[i] is None for elements."""
 
@@ -86,7 +101,7 @@ class Page:
             return
         share, n = linked / max(1, len(raw)), len(text)
         size = ("tiny", "short", "medium", "long")[(n >= 20) + (n >= 80) + (n >= 200)]
-        found = [f"size={size}", f"ends={text[-1] in '.!?'}", f"commas={min(3, len(_PUNCT.findall(text[:400])))}"]
+        found = [f"size={size}", f"ends={text[-1] in '.!?'}", f"commas={min(3, len(_PUNCT.findall(text)))}"]
         found += ["links=most"] if share > 0.5 else ["links=some"] if share > 0.1 else []
         self.parent.append(self._stack[-1][1])
         self.features.append(tuple(found))
@@ -123,6 +138,7 @@ class Page:
     def _read(self, s: str) -> None:
         at, n = 0, len(s)
         no_comment_end = no_tag_end = False
+        dead: set[int] = set()
         while at < n:
             lt = s.find("<", at)
             if lt < 0:
@@ -144,15 +160,17 @@ class Page:
                 no_tag_end = end < 0
                 if end >= 0:
                     quick = s[lt : end + 1]
-                    # an even number of quotes before the first > is the common case and needs no search
-                    even = quick.count('"') % 2 == 0 and quick.count("'") % 2 == 0
-                    m = _LOOSE.match(s, lt, end + 1) if even else _TAG.match(s, lt, min(n, lt + 20_000)) or _LOOSE.match(s, lt, end + 1)
+                    m = _LOOSE.match(s, lt, end + 1)
+                    double, single = quick.count('"'), quick.count("'")
+                    # one kind of quote, an even number of times, is the common case and needs no search
+                    if m and (double % 2 or single % 2 or double and single) and (close := tag_end(s, m.end(2), dead)) > end:
+                        end = close
             if not m:
                 self._say("<")
                 at = lt + 1
                 continue
-            at = m.end()
-            closing, tag, attrs = m[1], m[2].lower(), m[3]
+            at = end + 1
+            closing, tag, attrs = m[1], m[2].lower(), s[m.end(2) : end]
             if tag in RAW and not closing and not attrs.endswith("/"):
                 end = re.compile(f"</{tag}\\s*>", re.I).search(s, at)
                 at = end.end() if end else n

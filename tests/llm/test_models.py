@@ -199,3 +199,24 @@ def test_packing_odd_rows(spark):
     twice = packing.pack(docs.where("doc_id < 3").union(docs.where("doc_id < 3"))).collect()
     assert sorted(r.doc_id for r in twice) == [1, 1, 2, 2]
     assert packing.pack(docs.limit(0)).count() == 0
+
+
+@pytest.mark.parametrize("size", [100, 19_000, 25_000, 400_000])
+def test_long_quoted_attributes_are_no_text(size):
+    state = "{'a': 1 > 0} leaked words. " * (size // 27)
+    for quoted in (f'"{state}"', "'" + state.replace("'", '"') + "'", f"'\"' data-b=\"{state}\""):
+        assert html_text.default_model().extract(f"<article><p data-state={quoted}>A sentence, to be read.</p></article>") == "A sentence, to be read."
+
+
+def test_unclosed_quotes_are_read_in_linear_time():
+    import time
+
+    start = time.perf_counter()
+    html_text.Page('<a ">" ' * 100_000)
+    html_text.Page("<a '\">" * 100_000)
+    assert time.perf_counter() - start < 20
+
+
+def test_punctuation_counts_over_the_whole_run():
+    page = html_text.Page("<p>" + "word " * 200 + "one, two, three.</p>")
+    assert "commas=3" in page.features[-1]
