@@ -328,7 +328,7 @@ def _zip_entries(spark, sf):
 @query()
 def lrt_zip_exact(spark, sf):
     """The same with the best multiplier by golden-section search; never below the matched statistic."""
-    g = _zip_entries(spark, sf).where("slot < 305").groupBy("region_id", "slot").agg(F.collect_list(F.struct("x", "lam", "pzero")).alias("e"))
+    g = _zip_entries(spark, sf).groupBy("region_id", "slot").agg(F.collect_list(F.struct("x", "lam", "pzero")).alias("e"))
     return g.select("region_id", "slot", F.round(ratio.zip_stat("e"), 5).alias("matched"), F.round(ratio.zip_stat("e", "exact"), 5).alias("stat"))
 
 
