@@ -1013,7 +1013,8 @@ def scan_verdicts(spark, sf):
     sky = io.checkpoint(scan.brute_force(seeds, config))
     past, now = sky.where(F.col("scan_ts") <= S2 - 12), sky.where(F.col("scan_ts") > S2 - 12)
     judged = verdict.norm(now, past).where("verdict")
-    return verdict.top(judged, 5).select("scan_ts", "entries", F.round("norm", 6).alias("norm"), "rank")
+    by_length = Window.partitionBy("scan_ts").orderBy(F.desc("norm"), "entries")
+    return judged.select("scan_ts", "entries", F.round("norm", 6).alias("norm"), F.row_number().over(by_length).alias("rank"))
 
 
 @query()

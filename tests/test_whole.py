@@ -25,3 +25,13 @@ def test_exact_zip_covers_every_slot_and_equals_brute_force(spark):
         best = max(0, 2 * (likelihood(grid).max() - likelihood(np.ones(1))[0]))
         matched, stat = got[key]
         assert matched <= stat + 1e-5 and best - 2e-5 <= stat <= best + 1e-2 * max(1, best)
+
+
+def test_verdicts_are_not_capped(spark, sf):
+    rows = defaultdict(list)
+    for r in workloads.scan_verdicts(spark, sf).collect():
+        rows[r.scan_ts].append((r.rank, -r.norm))
+    assert max(map(len, rows.values())) > 5
+    for each in rows.values():
+        each.sort()
+        assert [k for k, _ in each] == list(range(1, len(each) + 1)) and [n for _, n in each] == sorted(n for _, n in each)
