@@ -72,8 +72,9 @@ def _assign(sampler: str, rng, p_of, n, a, topics, word_counts, s, w, beta, swee
     return split
 
 
-def fit(packed: DataFrame, word_sets: list[str], sizes: list[int], k: int = 10, sampler: str = "cell", rounds: int = 20, prior: str = "features", sigma2: float = 1.0, beta: float = 0.1, optimise_every: int = 5, evaluations: int = 20, doc_scope: str = "document", seed: int = 0, sweeps: int = 4) -> TopicModel:
-    """Alternate until ``rounds``. ``prior``: "features", or "fixed" (symmetric 0.1, plain topic model).
+def fit(packed: DataFrame, word_sets: list[str], sizes: list[int], k: int = 10, sampler: str = "cell", rounds: int = 20, prior: str = "features", sigma2: float = 1.0, beta: float = 0.1, optimise_every: int = 5, evaluations: int = 20, doc_scope: str = "document", seed: int = 0, sweeps: int = 4, tolerance: float | None = None) -> TopicModel:
+    """Alternate until ``rounds``, or with ``tolerance`` until convergence, which must come within ``rounds``: from one fit of
+    the weights to the next, no topic's words move by more than it in total variation. ``prior``: "features", or "fixed" (symmetric 0.1, plain topic model).
 
     ``doc_scope="corpus"`` takes topic totals over all documents in the first factor, the literal reading.
     """
@@ -85,6 +86,7 @@ def fit(packed: DataFrame, word_sets: list[str], sizes: list[int], k: int = 10,
     phi = [rng.dirichlet(np.full(v, 5.0), size=k) for v in sizes]
     counts = [p * 1.0 for p in phi]
     corpus = np.zeros(k)
+    last = phi
     state = checkpoint(packed.select("doc_id", "s", "w", "n", "features", F.array_repeat(F.lit(0.0), k).alias("topics")))
     trace: list[float] = []
     for round_ in range(rounds):
@@ -132,6 +134,14 @@ def fit(packed: DataFrame, word_sets: list[str], sizes: list[int], k: int = 10,
             trace.append(value)
         else:
             trace.append(posterior(state, [eta], sigma2)[0][0])
+        if tolerance is not None and (round_ + 1) % optimise_every == 0:
+            moved = max(float(np.abs(a - b).sum(1).max()) / 2 for a, b in zip(phi, last, strict=True))
+            last = phi
+            if moved <= tolerance:
+                break
+    else:
+        if tolerance is not None:
+            raise RuntimeError(f"topics still moved by {moved} after {rounds} rounds")
     return TopicModel(phi, eta, state.select("doc_id", "features", "topics"), word_sets, trace)
 
 

@@ -1033,10 +1033,15 @@ def delta_sweep(spark, sf):
 @query()
 def topics_documents(spark, sf):
     """Topics over the documents table: hashed tokens and character trigrams as two word sets, language and source as features."""
-    docs = table(spark, sf, "documents").select("doc_id", "text", "lang")
-    langs = ["de", "en", "es", "fr"]
-    wide = docs.select("doc_id", *[(F.col("lang") == v).cast("double").alias(v) for v in langs]).fillna(0.0)
-    cells = words.text_words(docs, 500, 300)
-    packed = words.pack(cells, words.standardised(wide, "doc_id", langs), ["tok", "tri"])
-    fitted = model.fit(packed, ["tok", "tri"], [500, 300], k=4, rounds=2, sampler="expected", optimise_every=2, evaluations=3, sweeps=2)
+    docs = table(spark, sf, "documents").select("doc_id", "text", "lang", "source")
+    cells = words.text_words(docs)
+    packed = words.pack(cells, document_features(docs), ["tok", "tri"])
+    fitted = model.fit(packed, ["tok", "tri"], [5000, 2000], sampler="expected", rounds=1000, tolerance=0.01)
     return model.theta(fitted).select("doc_id", F.posexplode("theta").alias("topic", "p"))
+
+
+def document_features(docs: DataFrame) -> DataFrame:
+    """(doc_id, features): each language and each source found, as one-hot columns."""
+    one_hot = {f"{c}_{i}": F.col(c).eqNullSafe(r[0]) for c in ("lang", "source") for i, r in enumerate(docs.select(c).distinct().orderBy(c).collect())}
+    wide = docs.select("doc_id", *[is_it.cast("double").alias(name) for name, is_it in one_hot.items()])
+    return words.standardised(wide, "doc_id", list(one_hot))

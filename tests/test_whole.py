@@ -3,8 +3,10 @@
 from collections import defaultdict
 
 import numpy as np
+import pytest
 
 from coanomaly import workloads
+from coanomaly.topics import model, words
 
 
 def test_exact_zip_covers_every_slot_and_equals_brute_force(spark):
@@ -35,3 +37,19 @@ def test_verdicts_are_not_capped(spark, sf):
     for each in rows.values():
         each.sort()
         assert [k for k, _ in each] == list(range(1, len(each) + 1)) and [n for _, n in each] == sorted(n for _, n in each)
+
+
+def test_every_language_and_source_is_a_feature(spark):
+    rows = [(1, "pt", "a.b"), (2, "de", "a.b"), (3, None, "c"), (4, "xx", None)]
+    out = {r.doc_id: tuple(r.features) for r in workloads.document_features(spark.createDataFrame(rows, "doc_id long, lang string, source string")).collect()}
+    assert all(len(f) == 1 + 4 + 3 for f in out.values()) and len(set(out.values())) == 4
+
+
+def test_topics_stop_at_convergence_and_never_before(spark):
+    cells, feats, _, _ = model.generate(3, n_docs=20)
+    df = spark.createDataFrame([(d, f"s{s}", w, float(n)) for d, s, w, n in cells], "doc_id long, word_set string, word_id int, n double")
+    packed = words.pack(df, spark.createDataFrame(feats, "doc_id long, features array<double>"), ["s0", "s1"])
+    fit = lambda rounds: model.fit(packed, ["s0", "s1"], [20, 30], k=2, rounds=rounds, sampler="expected", prior="fixed", optimise_every=2, tolerance=0.02)
+    assert 2 < len(fit(200).trace) < 200
+    with pytest.raises(RuntimeError):
+        fit(2)
