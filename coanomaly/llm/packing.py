@@ -13,6 +13,7 @@ result; null doc_ids are kept; other columns are ignored.
 
 from __future__ import annotations
 
+import functools
 import zlib
 from bisect import bisect_left, insort
 
@@ -26,10 +27,12 @@ from pyspark.sql import types as T
 from .common import cut_lineage, table
 
 SIZE, END_ID = 2048, 1
+#: The added token of the JSON vocabulary: wherever a text has it, it is one id.
+ADDED = {"<|endoftext|>": 50256}
 
 
 def vocabulary(path: str | None = None):
-    """A function from texts to lists of ids. The byte-level BPE is read from its rank file, the same vocabulary as the JSON one."""
+    """A function from texts to lists of ids. The byte-level BPE is read from its rank file, the same vocabulary as the JSON one, and has its added token."""
     import base64
 
     from coanomaly import _tokenizer_assets
@@ -37,7 +40,8 @@ def vocabulary(path: str | None = None):
 
     with open(path or _tokenizer_assets.path("byte_bpe_50k.tiktoken"), "rb") as f:
         ranks = {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, f)}
-    return tiktoken.Encoding("byte_bpe_50k", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
+    encoding = tiktoken.Encoding("byte_bpe_50k", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=ADDED)
+    return functools.partial(encoding.encode, allowed_special=set(ADDED))
 
 
 class OpenWindows:

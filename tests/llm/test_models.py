@@ -220,3 +220,13 @@ def test_unclosed_quotes_are_read_in_linear_time():
 def test_punctuation_counts_over_the_whole_run():
     page = html_text.Page("<p>" + "word " * 200 + "one, two, three.</p>")
     assert "commas=3" in page.features[-1]
+
+
+def test_added_token_as_in_the_json_vocabulary():
+    from coanomaly import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    t, encode = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json")), packing.vocabulary()
+    for text in ("a<|endoftext|> é\n\n  x", "<|endoftext|><|endoftext|>", " <|endoftext|", "x  <|endoftext|>  y", "don't 123"):
+        assert encode(text) == t.encode(text, add_special_tokens=False).ids, text
+    assert encode("<|endoftext|>") == [50256]
