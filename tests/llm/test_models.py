@@ -230,3 +230,56 @@ def test_added_token_as_in_the_json_vocabulary():
     for text in ("a<|endoftext|> é\n\n  x", "<|endoftext|><|endoftext|>", " <|endoftext|", "x  <|endoftext|>  y", "don't 123"):
         assert encode(text) == t.encode(text, add_special_tokens=False).ids, text
     assert encode("<|endoftext|>") == [50256]
+
+
+def invented(rng, n, stems):
+    """Texts of made-up words; every fourth is toxic and holds words that begin with one of the stems."""
+    syllables = [c + v for c in "bdfgklmnprst" for v in "aeiou"]
+    rows = []
+    for i in range(n):
+        words = ["".join(rng.choices(syllables, k=rng.randint(2, 4))) for _ in range(rng.randint(4, 80))]
+        if i % 4 == 0:
+            for _ in range(rng.randint(1, 3)):
+                words.insert(rng.randrange(len(words)), rng.choice(stems) + rng.choice(["x", "wy", "zon", "qua", "vex"]))
+        rows.append((i, " ".join(words), int(i % 4 == 0)))
+    return rows
+
+
+def test_insults_no_list_holds_are_learnt(spark):
+    rows = invented(random.Random(8), 1200, ["zwirpa", "quolve"])
+    docs = spark.createDataFrame([r[:2] for r in rows], "doc_id long, text string")
+    labels = spark.createDataFrame([(r[0], r[2]) for r in rows], "doc_id long, toxic int")
+    out = [r for r in toxicity.score(docs, labels).collect() if r.held_out]
+    hit = [r.predicted for r in out if rows[r.doc_id][2]]
+    assert len(hit) > 60 and np.mean(hit) >= 0.95 and not any(r.predicted for r in out if not rows[r.doc_id][2])
+
+
+def test_induced_weights_equal_plain_counts(spark):
+    rows = invented(random.Random(9), 400, ["zwirpa"])
+    texts = spark.createDataFrame([r[1:] for r in rows], "text string, toxic int").repartition(5)
+    words, stems = toxicity.induce(texts, listed=["idiot"])
+    count = {}
+    for _, text, y in rows:
+        own = set(toxicity._TOKEN.findall(text))
+        for t in own | {w[:k] + "*" for w in own for k in toxicity.STEMS if k < len(w)}:
+            count.setdefault(t, [0, 0])[1 - y] += 1
+    tried = sum(a + b >= 3 for a, b in count.values()) + 1  # the row of totals
+    weigh = toxicity.Weigher(100, 300, 2 * np.log(tried))
+    want = {t: weigh(*n) for t, n in count.items() if sum(n) >= 3 and not t.endswith("*") and weigh(*n) > 0}
+    assert {t: w[0] for t, w in words.items() if t != "idiot"} == pytest.approx(want)
+    assert words["idiot"][0] == toxicity.UNSEEN and list(stems) == ["zwirpa"]
+
+
+@pytest.mark.parametrize("lang, least", [("en", 0.85), ("de", 0.85), ("fr", 0.85), ("es", 0.5)])
+def test_toxicity_held_out_recall(tenth, lang, least):
+    out = [r for r in tenth if r.lang == lang]
+    assert np.mean([r.predicted for r in out if r.toxic]) >= least
+    assert np.mean([r.predicted for r in out if not r.toxic]) <= 0.01
+
+
+@pytest.fixture(scope="module")
+def tenth(spark):
+    d = "/root/testdata/sf0.1"
+    scored = toxicity.op6_toxicity(spark, d).where("held_out").select("doc_id", "predicted")
+    docs, labels = (spark.read.parquet(f"{d}/{t}.parquet") for t in ("documents", "labels"))
+    return scored.join(docs.select("doc_id", "lang"), "doc_id").join(labels, "doc_id").collect()
