@@ -260,7 +260,7 @@ class Model:
     def extract(self, source: str | None) -> str:
         page = Page(source or "")
         p = self.marginals(page)
-        return "\n".join(t for t, q in zip(page.text, p, strict=True) if t is not None and q >= 0.5)
+        return "\n\n".join(t for t, q in zip(page.text, p, strict=True) if t is not None and q >= 0.5)
 
 
 MARK = "\u2063"  # stands at the start of each run of main text in generated pages

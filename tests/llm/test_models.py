@@ -1,7 +1,9 @@
 """Language identification, toxicity, page text, top-k, packing: held-out accuracy, brute force and round trips."""
 
+import math
 import random
 import zlib
+from fractions import Fraction
 
 import numpy as np
 import pytest
@@ -122,7 +124,7 @@ def test_marginals_equal_enumeration():
 
 @pytest.mark.parametrize("source, text", [
     (None, ""), ("", ""), ("<nav><a href=x>Menu here</a></nav>", ""),
-    ('<html><head><title>T</title><script>var x="</p>";</script></head><body><nav><ul><li><a href="/a">Go</a></li></ul></nav><article><h1>A &amp; B</h1><p><b>One\n two.<br><p>Three &eacute;.</article><footer>&copy; x</footer></body></html>', "A & B\nOne two.\nThree é."),
+    ('<html><head><title>T</title><script>var x="</p>";</script></head><body><nav><ul><li><a href="/a">Go</a></li></ul></nav><article><h1>A &amp; B</h1><p><b>One\n two.<br><p>Three &eacute;.</article><footer>&copy; x</footer></body></html>', "A & B\n\nOne two.\n\nThree é."),
     ("<article><p>a < b and c <d</p></article>", None), ("<div>" * 3000 + "deep" + "</div>" * 10, None), ("<!-- open <p>x</p>", ""),
 ])
 def test_markup(source, text):
@@ -158,6 +160,38 @@ def test_top_k_brute(spark, monkeypatch):
     assert top_k.search(df.limit(0), F.col("vec_id") % 10 == 0).count() == 0
 
 
+def test_top_k_of_large_components(spark, monkeypatch):
+    """Beyond what floating point and longs hold: ranks by the exact whole numbers, scores at the nearest long."""
+    monkeypatch.setattr(top_k, "PROBE", 2)
+    rng = random.Random(6)
+    big = [2.0**34, -(2.0**40), 1e15, 1e30, -1e30, 1e300, 1.7e308, 0.25, -3.5, 2.0**62]
+    rows = [(i, [rng.choice(big) if rng.random() < 0.4 else rng.uniform(-2, 2) for _ in range(4)]) for i in range(60)]
+    rows += [(60, [2.0**34] * 4), (61, [2.0**34] * 4), (62, [1.0] * 4)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3)
+    got = sorted((r.query_id, r.rank, r.vec_id, r.score) for r in top_k.search(df, F.col("vec_id") % 10 == 0).collect())
+    ints = {i: [math.floor(256 * Fraction(x)) for x in v] for i, v in rows}
+    want = []
+    for q in range(0, 63, 10):
+        scores = sorted((-sum(a * b for a, b in zip(ints[q], v)), i) for i, v in ints.items() if i != q)
+        want += [(q, k, i, max(-(1 << 63), min((1 << 63) - 1, -s))) for k, (s, i) in enumerate(scores[:5], 1)]
+    assert got == sorted(want)
+
+
+def test_jobs_of_top_k_do_not_grow_with_queries(spark, monkeypatch):
+    df = spark.createDataFrame([(i, [float(i % 7), 1.0]) for i in range(300)], "vec_id long, embedding array<double>")
+
+    def jobs(block):
+        monkeypatch.setattr(top_k, "QUERY_BLOCK", block)
+        group = f"top-k-{block}"
+        spark.sparkContext.setJobGroup(group, group)
+        rows = top_k.search(df, F.col("vec_id") % 3 == 0).count()
+        found = len(spark.sparkContext.statusTracker().getJobIdsForGroup(group))
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+        return rows, found
+
+    assert jobs(1000) == jobs(9)
+
+
 def check_packing(rows, ids_of, size=2048):
     by_doc, by_sequence = {}, {}
     for r in rows:
