@@ -37,14 +37,21 @@ def crc_bucket(doc_id: Column, n: int) -> Column:
 def cut_lineage(df: DataFrame) -> DataFrame:
     """Write the rows to the shared checkpoint folder and read them from there.
 
-    The folder is the session's ``spark.checkpoint.dir``; only where that is unset (tests) a local one is made.
+    The folder is the session's ``spark.checkpoint.dir``; only a session on the driver's machine may leave it unset.
     """
     sc = df.sparkSession.sparkContext
     if not sc.getConf().get("spark.checkpoint.dir") and not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="ckpt-", dir=os.environ.get("TMPDIR", "/tmp")))
+        sc.setCheckpointDir(local_folder(df.sparkSession, "ckpt-"))
     return df.checkpoint(eager=True)
 
 
+def local_folder(spark: SparkSession, prefix: str) -> str:
+    """A folder of this machine for a session in local mode (tests); a cluster must name a shared one."""
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return tempfile.mkdtemp(prefix=prefix, dir=os.environ.get("TMPDIR", "/tmp"))
+
+
 def broadcast_if_small(df: DataFrame, rows: int, limit: int) -> DataFrame:
     """Hint a broadcast only when the counted rows are within the limit; otherwise the planner shuffles."""
     return F.broadcast(df) if rows <= limit else df

@@ -1,8 +1,8 @@
 """Language identification: multinomial naive Bayes over hashed character n-grams.
 
 Characters are code points, lower-cased one by one; n-grams never cross documents. The log-probability matrix has
-``buckets`` rows and one column for each language and is broadcast; its size doesn't depend on the data. Scoring is a
-sparse gather and a segmented sum over whole batches in numpy.
+``buckets`` rows and one column for each language and is broadcast; it holds at most about ``MATRIX`` numbers, so with
+very many languages n-grams share fewer buckets. Scoring is a sparse gather and a segmented sum over whole batches in numpy.
 
 Defined results: null text, or text without a letter, is ``und`` with score 0; with nothing to learn from, every row is;
 rows with null lang are never learnt from; repeated rows give repeated rows; equal scores go to the first language by name.
@@ -21,6 +21,8 @@ from pyspark.sql import types as T
 from .common import crc_bucket, row_slices, table, utf8_column
 
 BUCKETS, ORDERS, SLICE = 1 << 15, (1, 2, 3), 1 << 20
+#: Most numbers of the matrix (four bytes each where it is broadcast, eight where it is counted).
+MATRIX = 1 << 24
 _LETTER = re.compile(r"[^\W\d_]")
 _FOLD = np.array([ord(c.lower()) if len(c.lower()) == 1 else ord(c) for c in map(chr, range(0x3000))], dtype=np.uint32)
 _FACTORS = np.array([0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D, 0x27D4EB2F], dtype=np.uint32)
@@ -48,6 +50,11 @@ def grams(points: np.ndarray, offsets: np.ndarray, buckets: int = BUCKETS):
                 yield np.where(left >= n, (x >> np.uint32(32 - buckets.bit_length() + 1)).astype(np.int32), buckets)
 
 
+def buckets_for(langs: int, most: int = BUCKETS) -> int:
+    """The largest power of two, at most ``most``, that keeps the matrix within its bound."""
+    return max(2, min(most, 1 << (MATRIX // max(1, langs)).bit_length() - 1))
+
+
 def learn(labelled: DataFrame, buckets: int = BUCKETS, most_per_lang: int = 20_000) -> tuple[list[str], np.ndarray]:
     """Languages and the log-probability matrix (buckets + 1, languages), its last row zero, the priors apart in row -2.
 
@@ -55,13 +62,17 @@ def learn(labelled: DataFrame, buckets: int = BUCKETS, most_per_lang: int = 20_0
     documented bound of the fit. Priors count every labelled row.
     """
     sizes = {r["lang"]: r["count"] for r in labelled.groupBy("lang").count().collect()}
-    if len(sizes) > 1000:
-        raise ValueError("more than 1000 languages: the model would outgrow its bound")
     langs = sorted(sizes)
+    buckets = buckets_for(len(langs), buckets)
     if not langs:
         return [], np.zeros((buckets + 2, 0), np.float32)
-    share = F.create_map(*[x for k in langs for x in (F.lit(k), F.lit(min(1.0, most_per_lang / sizes[k])))])
-    kept = labelled.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < F.element_at(share, F.col("lang")) * float(1 << 30))
+    share = F.lit(1.0)
+    if large := [k for k in langs if sizes[k] > most_per_lang]:
+        # languages beyond the bound are few: each has more rows than it
+        rates = labelled.sparkSession.createDataFrame([(k, most_per_lang / sizes[k]) for k in large], "lang string, rate double")
+        labelled = labelled.join(F.broadcast(rates) if len(large) <= 100_000 else rates, "lang", "left")
+        share = F.coalesce("rate", F.lit(1.0))
+    kept = labelled.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < share * float(1 << 30))
     index = {k: i for i, k in enumerate(langs)}
     schema = pa.schema([("lang", pa.int32()), ("bucket", pa.int32()), ("n", pa.int64())])
 

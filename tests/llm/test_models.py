@@ -48,6 +48,50 @@ def test_scoring_in_slices_is_the_same(spark, monkeypatch):
             assert (w[at[i] : at[i + 1]] == one).all()
 
 
+def bucket(gram, buckets):
+    """The hash of one n-gram, in plain whole numbers."""
+    h, fold = 0, 0xFFFFFFFF
+    for n, c in enumerate(gram, 1):
+        low = c.lower() if ord(c) < 0x3000 and len(c.lower()) == 1 else c
+        h = (h * 0x9E3779B1 + n + ord(low) * [0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D, 0x27D4EB2F][n % 4]) & fold
+    return (((h ^ (h >> 15)) * 0x85EBCA77) & fold) >> (32 - buckets.bit_length() + 1)
+
+
+def test_language_equals_plain_naive_bayes(spark):
+    """Counts, log probabilities, predictions and ties against plain Python, with another column of a clashing name."""
+    rng, buckets = random.Random(12), 64
+    rows = [(i, "".join(rng.choice("abcdé ÑZ9") for _ in range(rng.randint(0, 30))), rng.choice(["xx", "yy", "zz", "aa"]), "x") for i in range(120)]
+    rows += [(500 + i, t, lang, "x") for i, (t, lang) in enumerate([("same text", "pp"), ("same text", "oo")])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, lang_pred string").repartition(4)
+    langs, model = language_id.learn(docs, buckets)
+    grams = lambda t: [bucket(t[i : i + n], buckets) for n in (1, 2, 3) for i in range(len(t) - n + 1)]
+    count = {k: [0] * buckets for k in sorted({r[2] for r in rows})}
+    for _, t, lang, _ in rows:
+        for g in grams(t):
+            count[lang][g] += 1
+    logs = {k: [math.log((c + 0.1) / (sum(v) + 0.1 * buckets)) for c in v] for k, v in count.items()}
+    prior = {k: math.log(sum(r[2] == k for r in rows) / len(rows)) for k in count}
+    assert langs == list(count)
+    assert np.allclose(model[:buckets].T, [logs[k] for k in langs], atol=1e-5) and np.allclose(model[-1], [prior[k] for k in langs], atol=1e-6)
+    got = {r.doc_id: r.lang_pred for r in language_id.predict(docs, langs, model).collect()}
+    for i, t, _, _ in rows:
+        total = {k: prior[k] + sum(logs[k][g] for g in grams(t)) for k in langs}
+        top = max(total.values())
+        if not any(c.isalpha() for c in t):
+            assert got[i] == "und"
+        else:
+            assert total[got[i]] >= top - 1e-3
+    tied = language_id.predict(docs, ["pp", "qq"], np.repeat(model[:, langs.index("pp")][:, None], 2, 1)).where("lang_pred != 'und'")
+    assert {r.lang_pred for r in tied.collect()} == {"pp"}  # equal scores go to the first by name
+
+
+def test_any_number_of_languages(spark):
+    docs = spark.range(3000).selectExpr("id doc_id", "concat('word ', id) text", "concat('l', id) lang")
+    langs, model = language_id.learn(docs)
+    assert len(langs) == 3000 and model.size <= language_id.MATRIX + 2 * len(langs)
+    assert language_id.predict(docs.limit(5), langs, model).where("lang_pred != 'und'").count() == 5
+
+
 def levenshtein(a, b):
     row = list(range(len(b) + 1))
     for i, x in enumerate(a, 1):
