@@ -1,4 +1,7 @@
 import re
+import time
+
+import pytest
 
 from coanomaly.llm import pii
 
@@ -64,3 +67,13 @@ def test_counts_meet_the_contexts_of_values():
     assert [text[s:e] for s, e, _ in found] == ["(555) 010 7788", "fe80::1:2", "x@host", "5550107788"]
     keys = {p for row in pii.contexts(text, [v[:2] for v in found]) for p in row if p}
     assert set(pii.count_contexts([text], frozenset(keys))) == keys
+
+
+@pytest.mark.parametrize("unit", ["a", "1", "1.", "@a", "a@", "+", "+1 ", ":", "a.", "(1", "1 ", "é", "a:", "f:.", "+1(", "1-"])
+def test_a_megabyte_of_one_thing_takes_linear_time(unit):
+    start, text = time.perf_counter(), unit * (1_000_000 // len(unit))
+    base = pii.base_spans(text)
+    found = pii.candidates(text, base)
+    pii.contexts(text, [v[:2] for v in found])
+    pii.count_contexts([text], frozenset(["a"]))
+    assert time.perf_counter() - start < 20
