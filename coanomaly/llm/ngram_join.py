@@ -18,6 +18,8 @@ Equal shingle sets are one *set* from the start. Then, in steps that each lose n
 
 Defined results: null and blank texts have no shingles, link with nothing and keep their own id; rows that repeat an id
 are separate texts of which the class's smallest id is reported; null ids join classes but never name one unless alone;
+equal sets are told by 128 bits of hash, shingles and repeated texts by 64 (two of 10^9 texts agree by chance with a
+probability of about 3 %, then one of them is read for the other's set);
 an empty table gives an empty result; other columns are ignored.
 """
 
@@ -36,6 +38,8 @@ from .components import connected_components
 from .shingles import shingle_sets
 
 LOW_SHARE, SLICE = 0.4, 1 << 21
+#: Rows of one set from which its name is sent to them instead of joined by a shuffle.
+HOT_COPIES = 200
 _LOW = U64(int(LOW_SHARE * 2**64))
 
 
@@ -238,10 +242,15 @@ def trie_roots(placed: DataFrame, sets: DataFrame, n_placed: int, percent: int)
     return rows.groupBy("grp", "part").applyInArrow(lambda rows: _join_group(rows, percent), "num long, root long")
 
 
+def shingle_key(df: Column, h: Column) -> Column:
+    """One number, never negative, that sorts by frequency (to 32,767, then equal) and then by hash."""
+    return F.call_function("shiftleft", F.least(df, F.lit(32767)).cast("long"), F.lit(48)).bitwiseOR(F.shiftrightunsigned(h, 16))
+
+
 def ordered_sets(docs: DataFrame, classes: DataFrame, k: int, percent: int) -> tuple[DataFrame, DataFrame]:
     """Steps 1 and 2: (num, sid, sid2) of the sets left after step 1, and (num, n, need, toks) of those that may have a partner.
 
-    A shingle in toks is one number that sorts by frequency (to 65,535, then equal) and then by hash.
+    The shingles in toks are numbers of ``shingle_key``.
     """
     owners = low_shingles(docs, k).groupBy("h").agg(F.min("sid").alias("sid"), F.max("sid").alias("other"))
     alone = owners.where("sid = other").groupBy("sid").agg(F.count("*").alias("n_alone"))
@@ -253,8 +262,7 @@ def ordered_sets(docs: DataFrame, classes: DataFrame, k: int, percent: int) -> t
     sets = cut_lineage(full_sets(again, k).dropDuplicates(["num"]))
     rows = sets.select("num", "n", F.explode("hs").alias("h"))
     owned = rows.groupBy("h").agg(F.count("*").alias("df"))
-    key = F.call_function("shiftleft", F.least("df", F.lit(65535)).cast("long"), F.lit(48)).bitwiseOR(F.shiftrightunsigned("h", 16))
-    toks = rows.join(owned.where("df > 1"), "h").groupBy("num").agg(F.sort_array(F.collect_list(key)).alias("toks"), F.first("n").alias("n"))
+    toks = rows.join(owned.where("df > 1"), "h").groupBy("num").agg(F.sort_array(F.collect_list(shingle_key(F.col("df"), F.col("h")))).alias("toks"), F.first("n").alias("n"))
     need = least_overlap(F.col("n"), percent)
     return alive.select("num", "sid", "sid2"), cut_lineage(toks.withColumn("need", need).where(F.size("toks") >= F.col("need")))
 
@@ -314,14 +322,20 @@ def class_labels(sets: DataFrame, percent: int, chunk: int = 384) -> DataFrame:
 def classes_of(docs: DataFrame, k: int = 5, percent: int = 80, chunk: int = 384) -> DataFrame:
     """doc_id, n_shingles and component_id of each row of docs, and th, the hash of its text."""
     rows = cut_lineage(signatures(docs, k))
-    classes = cut_lineage(rows.where("n > 0").groupBy("sid", "sid2").agg(F.min("doc_id").alias("first_id"), F.min("th").alias("th"), F.first("n").alias("n")))
+    copies = F.count("*").alias("copies")
+    classes = cut_lineage(rows.where("n > 0").groupBy("sid", "sid2").agg(F.min("doc_id").alias("first_id"), F.min("th").alias("th"), F.first("n").alias("n"), copies))
     alive, sets = ordered_sets(docs, classes, k, percent)
     labels = class_labels(sets, percent, chunk).join(alive, "num").select("sid", "sid2", "cls")
     named = cut_lineage(labels.join(classes.select("sid", "sid2", "first_id"), ["sid", "sid2"]))
     ids = named.groupBy("cls").agg(F.min("first_id").alias("linked_id"))
     linked = named.join(ids, "cls").select("sid", "sid2", "linked_id")
-    names = classes.join(linked, ["sid", "sid2"], "left").select("sid", "sid2", F.coalesce("linked_id", "first_id").alias("component_id"))
-    out = rows.join(names, ["sid", "sid2"], "left")
+    names = classes.join(linked, ["sid", "sid2"], "left").select("sid", "sid2", F.coalesce("linked_id", "first_id").alias("component_id"), "copies")
+    # the many rows of one set don't meet in one task: their names go to the rows
+    names = cut_lineage(names)
+    hot = names.where(F.col("copies") >= HOT_COPIES).drop("copies")
+    hot = broadcast_if_small(hot, hot.count(), MAX_KEYS)
+    rest = rows.join(hot, ["sid", "sid2"], "left_anti").join(names.where(F.col("copies") < HOT_COPIES).drop("copies"), ["sid", "sid2"], "left")
+    out = rest.unionByName(rows.join(hot, ["sid", "sid2"]))
     own = F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
     return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), own.alias("component_id"), "th")
 

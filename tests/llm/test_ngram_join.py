@@ -84,3 +84,19 @@ def test_components_of_a_long_chain(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(0, 60)] + [(200, 100)], "a long, b long")
     got = {r.id: r.component for r in connected_components(links).collect()}
     assert all(got[i] == 0 for i in range(61)) and got[200] == got[100] == 100
+
+
+def test_frequent_shingles_sort_last(spark):
+    """The number of a shingle is never negative, so that shingles beyond a signed 16-bit frequency stay the last ones."""
+    from pyspark.sql import functions as F
+
+    df = spark.createDataFrame([(1,), (32_767,), (32_768,), (40_000,), (65_535,), (10**9,)], "df long").withColumn("h", F.lit(-1).cast("long"))
+    keys = [r[0] for r in df.select(ngram_join.shingle_key(F.col("df"), F.col("h"))).collect()]
+    assert keys == sorted(keys) and keys[0] > 0 and len(set(keys[1:])) == 1
+
+
+def test_rows_of_a_hot_set_get_its_name_without_a_shuffle_join(spark, monkeypatch):
+    rows = corpus(5, 60)
+    plain = run(spark, rows)
+    monkeypatch.setattr(ngram_join, "HOT_COPIES", 2)
+    assert run(spark, rows) == plain == brute(rows)
