@@ -13,14 +13,15 @@ def undominated(points: np.ndarray, dominance: str = "strict") -> np.ndarray:
     somewhere larger. Points go by falling sum, so only kept points can dominate a later one."""
     n = len(points)
     keep = np.zeros(n, bool)
-    order = np.lexsort([*points.T[::-1], -points.sum(1)]) if n else np.zeros(0, int)
-    sky = np.empty((0, points.shape[1] if points.ndim == 2 else 0))
-    for i in order:
-        p = points[i]
-        beaten = (sky > p).all(1) if dominance == "strict" else (sky >= p).all(1) & (sky > p).any(1)
-        if not beaten.any():
-            keep[i] = True
-            sky = np.vstack([sky, p])
+    left = np.lexsort([*points.T[::-1], -points.sum(1)]) if n else np.zeros(0, int)
+    while len(left):
+        # the first one left is kept, and what it beats goes at once
+        p, rest = points[left[0]], points[left]
+        keep[left[0]] = True
+        beaten = (p > rest).all(1) if dominance == "strict" else (p >= rest).all(1) & (p > rest).any(1)
+        same = (p == rest).all(1)
+        keep[left[same]] = True
+        left = left[~(beaten | same)]
     return keep
 
 

@@ -1,15 +1,16 @@
 """The collective scan: score candidates, keep the skyline, prune what can't reach it.
 
 A candidate is a subset of the entries of one region set over consecutive slots, kept as a bit mask beside the evidence of
-its (at most ``max_entries``) entries, so scoring a subset is arithmetic on one row: no join, no shuffle. The scan goes
-from the full sets downwards, one level of all sets at a time; the only thing that levels share is the skyline.
+its entries, so scoring a subset is arithmetic on one row: no join, no shuffle. Brute force scores all subsets of at most
+``max_entries`` entries. The pruned scan has two passes: the full sets and the single entries give a first skyline, which is
+sent to all rows; then each row goes from its full set downwards, level by level, with that skyline and its own.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.numerics import chi2_cdf_np
@@ -17,8 +18,10 @@ from ..operators import skyline
 from ..sources.io import checkpoint
 from ..spec import ScanConfig
 
-#: Points of the skyline that a level's pruning gets at most. Fewer points prune less, never more.
-MAX_PRUNERS = 2000
+#: Points of a scan's skyline that pruning gets at most, and subsets scored at once. Fewer points prune less, never more.
+MAX_PRUNERS, AT_ONCE = 2000, 1 << 15
+#: Entries that a bit mask holds.
+MASK_BITS = 62
 EVIDENCE = "region_id long, slot long, x array<double>, lam array<double>, sq array<double>, n array<double>, top array<double>"
 
 
@@ -46,7 +49,7 @@ def seed(evidence: DataFrame, sets: DataFrame, config: ScanConfig, scan: str = "
     item = F.struct("slot", "region_id", "x", "lam", "sq", "n", "top")
     out = rows.groupBy(scan, "set_id", "start_slot").agg(F.sort_array(F.collect_list(item)).alias("entries"))
     whole = F.size(F.array_distinct(F.transform("entries", lambda e: e.slot))) == config.span_slots
-    guard = F.when(F.size("entries") > config.max_entries, F.raise_error(F.lit(f"a candidate has more than {config.max_entries} entries"))).otherwise(F.lit(True))
+    guard = F.when(F.size("entries") > MASK_BITS, F.raise_error(F.lit(f"a candidate has more than {MASK_BITS} entries"))).otherwise(F.lit(True))
     return out.where(whole & guard)
 
 
@@ -94,8 +97,11 @@ def _rows(scan_value, row, masks, od) -> pd.DataFrame:
 
 
 def brute_force(seeds: DataFrame, config: ScanConfig) -> DataFrame:
-    """The skyline of all subsets: each row's own skyline first, then over all rows."""
+    """The skyline of all subsets: each row's own skyline first, then over all rows. A candidate may have ``max_entries`` entries."""
     schema = f"scan_ts long, {_CANDIDATE}"
+    most = config.max_entries
+    guard = F.when(F.size("entries") > most, F.raise_error(F.lit(f"a candidate has more than {most} entries"))).otherwise(F.lit(True))
+    seeds = seeds.where(guard)
 
     def run(frames):
         score = Scorer(config)
@@ -115,8 +121,80 @@ def all_candidates(seeds: DataFrame) -> int:
     return seeds.select(F.sum(F.call_function("shiftleft", F.lit(1).cast("long"), F.size("entries")) - 1)).first()[0] or 0
 
 
+def children(alive: np.ndarray, n: int, size: int) -> np.ndarray:
+    """Masks of ``size - 1`` of n entries all of whose supersets of ``size`` entries are alive: subsets of a mask that
+    died on whatever level have a superset that isn't."""
+    less = alive[:, None] & ~(np.int64(1) << np.arange(n, dtype=np.int64))
+    found, times = np.unique(less[less != alive[:, None]], return_counts=True)
+    return found[(times == n - size + 1) & (found > 0)]
+
+
+def _descend(row, score: Scorer, pruners: np.ndarray, config: ScanConfig, aggressive: bool):
+    """(masks and degrees of the row's own skyline, how many subsets were scored), level by level."""
+    n, scored = len(row.entries), 0
+    alive = np.array([(1 << n) - 1], np.int64)
+    best, degrees = np.empty(0, np.int64), np.empty((0, len(config.sources)))
+    for size in range(n, 0, -1):
+        parts = [score(alive[i : i + AT_ONCE], row.entries) for i in range(0, len(alive), AT_ONCE)]
+        if not parts:
+            break
+        od, up = (np.concatenate(x) for x in zip(*parts, strict=True))
+        scored += len(alive)
+        best, degrees = np.concatenate([best, alive]), np.concatenate([degrees, od])
+        keep = skyline.undominated(degrees, config.dominance)
+        best, degrees = best[keep], degrees[keep]
+        strongest = degrees[np.argsort(-degrees.sum(1), kind="stable")[:MAX_PRUNERS]]
+        reach = od if aggressive else up
+        dead = skyline.dominated_by(reach, pruners, config.dominance) | skyline.dominated_by(reach, strongest, config.dominance)
+        alive = children(alive[~dead], n, size)
+    return best, degrees, scored
+
+
 def run(seeds: DataFrame, config: ScanConfig, aggressive: bool = False) -> tuple[DataFrame, int]:
-    """The skyline by levels, and how many subsets were scored.
+    """The skyline, and how many subsets were scored on the way down (the first pass aside).
+
+    A mask whose upper bound the skyline so far dominates takes all its subsets with it. With ``bound="max"`` this is the
+    brute-force skyline. ``aggressive`` also leaves the subsets of masks that are dominated themselves (lossy).
+    ``emit="on_insert"`` needs one order of all candidates and goes by ``run_by_levels``.
+    """
+    if config.emit == "on_insert":
+        return run_by_levels(seeds, config, aggressive)
+    schema = f"scan_ts long, {_CANDIDATE}"
+
+    def first(frames):
+        score = Scorer(config)
+        for frame in frames:
+            for row in frame.itertuples(index=False):
+                n = len(row.entries)
+                masks = np.unique(np.array([(1 << n) - 1, *(1 << i for i in range(n))], np.int64))
+                od, _ = score(masks, row.entries)
+                keep = skyline.undominated(od, config.dominance)
+                yield _rows(row.scan_ts, row, masks[keep], od[keep])
+
+    start = skyline.batch(seeds.mapInPandas(first, schema), by="scan_ts", dominance=config.dominance)
+    order = Window.partitionBy("scan_ts").orderBy(F.desc(F.aggregate("od", F.lit(0.0), lambda a, v: a + v)), "set_id", "start_slot", "mask")
+    points: dict = {}
+    for r in start.withColumn("i", F.row_number().over(order)).where(F.col("i") <= MAX_PRUNERS).select("scan_ts", "od").collect():
+        points.setdefault(r["scan_ts"], []).append(list(r["od"]))
+    shared = seeds.sparkSession.sparkContext.broadcast({k: np.unique(np.array(v), axis=0) for k, v in points.items()})
+
+    def down(frames):
+        score, none = Scorer(config), np.empty((0, len(config.sources)))
+        for frame in frames:
+            for row in frame.itertuples(index=False):
+                masks, od, scored = _descend(row, score, shared.value.get(row.scan_ts, none), config, aggressive)
+                out = _rows(row.scan_ts, row, masks, od)
+                out["scored"] = [scored] + [0] * (len(masks) - 1)
+                yield out
+
+    found = checkpoint(seeds.mapInPandas(down, f"{schema}, scored long"))
+    n_scored = found.agg(F.sum("scored")).first()[0] or 0
+    local = found.drop("scored").dropDuplicates(["scan_ts", "entries"])
+    return checkpoint(skyline.batch(local, by="scan_ts", dominance=config.dominance)), n_scored
+
+
+def run_by_levels(seeds: DataFrame, config: ScanConfig, aggressive: bool = False) -> tuple[DataFrame, int]:
+    """The skyline by levels of all rows together, and how many subsets were scored.
 
     Round by round: score the frontier, merge it into the skyline, leave out the subsets of each mask whose upper bound
     the skyline dominates, and go on with the other masks less one entry. With ``bound="max"`` and ``emit="final"`` this

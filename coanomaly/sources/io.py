@@ -52,9 +52,16 @@ def append_archive(points: DataFrame, path: str) -> None:
     points.write.mode("append").partitionBy("slot_of_day").parquet(path)
 
 
+def _local_folder(spark: SparkSession, prefix: str) -> str:
+    """A folder of this machine for a session in local mode; a cluster must name a shared one."""
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return tempfile.mkdtemp(prefix=prefix, dir=os.environ.get("TMPDIR", "/tmp"))
+
+
 def shared_folder(spark: SparkSession, name: str) -> str:
     """A new folder below the one that the cluster shares."""
-    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="shared-", dir=os.environ.get("TMPDIR", "/tmp"))
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or _local_folder(spark, "shared-")
     return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
@@ -62,5 +69,5 @@ def checkpoint(df: DataFrame) -> DataFrame:
     """Cut the lineage through the shared folder of ``spark.checkpoint.dir``; a local one only where that is unset."""
     sc = df.sparkSession.sparkContext
     if not sc.getConf().get("spark.checkpoint.dir") and not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="ckpt-", dir=os.environ.get("TMPDIR", "/tmp")))
+        sc.setCheckpointDir(_local_folder(df.sparkSession, "ckpt-"))
     return df.checkpoint(eager=True)

@@ -37,12 +37,47 @@ def _rng(seed: int, round_: int, doc_id) -> np.random.Generator:
     return np.random.default_rng([seed, round_, int(doc_id) & 0xFFFFFFFF])
 
 
-def _assign(sampler: str, rng, p_of, n, a, topics, word_counts, s, w, beta, sweeps: int):
+def whole_counts(n: np.ndarray, rng: np.random.Generator) -> np.ndarray:
+    """Whole numbers with the given means: a fraction is rounded up with its own probability."""
+    low = np.floor(n + 1e-9)
+    return (low + (rng.random(len(n)) < n - low)).astype(int)
+
+
+def token_weights(a: np.ndarray, own: np.ndarray, word: np.ndarray, totals: np.ndarray, beta: float, size: int) -> np.ndarray:
+    """What a token's topic is drawn by, up to a factor: the prior and the document's topics, times the topic's share of the
+    word in its word set; ``own``, ``word`` and ``totals`` don't count the token itself."""
+    return (a + own) * (np.maximum(word, 0) + beta) / (np.maximum(totals, 0) + beta * size)
+
+
+def _token_sweep(rng, a, last, topics, word_counts, s, w, beta: float):
+    """New assignments (cells x topics) of a document's tokens: each leaves the counts, is drawn, and comes back.
+
+    The word counts are those of the round's start, with the document's own changes since.
+    """
+    k = len(a)
+    counts, totals = word_counts
+    split, own = last.copy(), topics.copy()
+    total = {j: totals[j].astype(float) for j in set(s.tolist())}
+    for i in range(len(last)):
+        j, size = int(s[i]), counts[s[i]].shape[1]
+        word = counts[j][:, w[i]].astype(float)
+        for old in np.repeat(np.arange(k), last[i].astype(int)):
+            for x in (split[i], own, word, total[j]):
+                x[old] -= 1
+            p = token_weights(a, own, word, total[j], beta, size)
+            new = rng.choice(k, p=p / p.sum())
+            for x in (split[i], own, word, total[j]):
+                x[new] += 1
+    return split
+
+
+def _assign(sampler: str, rng, p_of, n, a, topics, word_counts, s, w, beta, sweeps: int, last=None):
     """Topic counts (cells x topics) of one document.
 
     ``token``: each word's topic in turn from the prior, the document's counts and the shared word counts without the word
-    itself; ``cell``: a count is split at once by theta drawn from its posterior; ``expected``: counts are shared out by
-    expectation, without chance.
+    itself (``last`` has the topics so far; the first round draws them from the prior and the topics' first words);
+    ``cell``: a count is split at once by theta drawn from its posterior; ``expected``: counts are shared out by
+    expectation, without chance. Counts that aren't whole are rounded at random, with the right mean.
     """
     k = len(a)
     if sampler == "expected":
@@ -52,23 +87,13 @@ def _assign(sampler: str, rng, p_of, n, a, topics, word_counts, s, w, beta, swee
             split = n[:, None] * resp / resp.sum(1, keepdims=True)
             theta = a + split.sum(0)
         return split
-    if sampler == "cell":
-        theta = rng.dirichlet(a + topics)
-        split = np.zeros((len(n), k))
-        whole = np.floor(n + 1e-9).astype(int)
-        for i, p in enumerate(p_of * theta):
-            split[i] = rng.multinomial(whole[i], p / p.sum())
-        return split
-    # token by token; the document starts from its last counts
-    split, own = np.zeros((len(n), k)), topics.copy()
-    counts, totals = word_counts
-    for i in range(len(n)):
-        for _ in range(int(round(n[i]))):
-            weight = np.maximum(counts[s[i]][:, w[i]], 0) + beta
-            p = (a + own) * weight / (totals[s[i]] + beta * counts[s[i]].shape[1])
-            t = rng.choice(k, p=p / p.sum())
-            own[t] += 1
-            split[i, t] += 1
+    if sampler == "token" and last is not None:
+        return _token_sweep(rng, a, last, topics, word_counts, s, w, beta)
+    theta = a if sampler == "token" else rng.dirichlet(a + topics)
+    whole = whole_counts(n, rng)
+    split = np.zeros((len(n), k))
+    for i, p in enumerate(p_of * theta):
+        split[i] = rng.multinomial(whole[i], p / p.sum())
     return split
 
 
@@ -102,7 +127,8 @@ def fit(packed: DataFrame, word_sets: list[str], sizes: list[int], k: int = 10,
                     a = alpha(f[None], eta)[0] if prior == "features" else np.full(len(eta), 0.1)
                     start = corpus if doc_scope == "corpus" else np.array(r.topics, float)
                     p_of = np.array([phi[i][:, j] for i, j in zip(s, w, strict=True)])
-                    split = _assign(sampler, _rng(seed, round_, r.doc_id), p_of, n, a, start, (counts, totals), s, w, beta, sweeps)
+                    last = np.array(r.split, float).reshape(len(n), -1) if round_ and sampler == "token" else None
+                    split = _assign(sampler, _rng(seed, round_, r.doc_id), p_of, n, a, start, (counts, totals), s, w, beta, sweeps, last)
                     topics.append(split.sum(0))
                     splits.append(split.ravel())
                 out = frame.drop(columns=["split"], errors="ignore")
@@ -110,7 +136,7 @@ def fit(packed: DataFrame, word_sets: list[str], sizes: list[int], k: int = 10,
                 yield out
 
         schema = "doc_id long, s array<int>, w array<int>, n array<double>, features array<double>, topics array<double>, split array<double>"
-        state = checkpoint(state.drop("split").mapInPandas(sample, schema))
+        state = checkpoint((state if sampler == "token" else state.drop("split")).mapInPandas(sample, schema))
 
         def tally(frames):
             total = [np.zeros((k, v)) for v in sizes]

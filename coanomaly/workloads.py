@@ -247,9 +247,10 @@ def gof_choice(spark, sf):
     return r6(out.withColumn("poisson_misfit", F.round("poisson_misfit", 4)).withColumn("zip_misfit", F.round("zip_misfit", 4)), "p_value")
 
 
-@query(f"with {FE}, {SHARES} select region_id, category, round(share, 6) share from shares")
+# shares are quotients of small numbers: the shift keeps ties of the sixth digit from being rounded either way
+@query(f"with {FE}, {SHARES} select region_id, category, round(share + 1e-9::double, 6) share from shares")
 def count_share(spark, sf):
-    return r6(fx.event_shares(fx.event_entries(spark, sf)), "share")
+    return r6(fx.event_shares(fx.event_entries(spark, sf)).withColumn("share", F.col("share") + F.lit(1e-9)), "share")
 
 
 @query(f"with {FE}, {STATS}, {SHARES}, {RATES} select region_id, slot_of_day, source, prop, category, round(lam, 6) lam from rates")
@@ -598,12 +599,15 @@ def base_single_region(spark, sf):
 
 @query()
 def scan_savings(spark, sf):
-    """Subsets scored by each way of pruning, the share saved, and how much of the exact skyline is kept."""
+    """Subsets scored by each way of pruning, the share saved, and how much of the exact skyline is kept.
+
+    Levels of all rows together, so that each level prunes by what all of them found above.
+    """
     seeds, config = _seeds(spark, sf, 500.0)
     total, brute = scan.all_candidates(seeds), scan.brute_force(seeds, config)
     rows = []
     for name, cfg, aggressive in (("max", config, False), ("rms", replace(config, bound="rms"), False), ("aggressive", config, True)):
-        found, n = scan.run(seeds, cfg, aggressive)
+        found, n = scan.run_by_levels(seeds, cfg, aggressive)
         kept = metrics.skyline_recall(found, brute, ["scan_ts", "entries"]).first()
         rows.append((name, total, n, round(metrics.pruned_share(n, total), 6), round(kept["recall"], 6)))
     return spark.createDataFrame(rows, "bound string, candidates long, scored long, saved double, recall double")

@@ -1,4 +1,5 @@
 import math
+from dataclasses import replace
 
 import numpy as np
 import pytest
@@ -6,6 +7,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
+from coanomaly import workloads
 from coanomaly.functions import numerics, sqlfn
 from coanomaly.operators import discs, distributions, entries, joins, metrics, ratio, skyline, subsets, verdict
 from coanomaly.plans import scan
@@ -301,3 +303,56 @@ def test_retrieval_measures(spark):
     assert metrics.lead_slots(flagged, truth).first().lead == 1
     none = metrics.recall_precision(flagged.limit(0), truth, 2).first()
     assert none.flagged == 0 and none.recall == 0 and none.precision is None
+
+
+def test_a_mask_lives_if_all_its_supersets_do():
+    """Levels by counting parents against subsets of any dead mask, told one by one."""
+    rng = np.random.default_rng(3)
+    for n in (1, 2, 5, 7):
+        alive, dead = np.array([(1 << n) - 1]), []
+        for size in range(n, 1, -1):
+            gone = rng.random(len(alive)) < 0.3
+            dead += alive[gone].tolist()
+            every = [m for m in range(1, 1 << n) if bin(m).count("1") == size - 1]
+            alive = scan.children(alive[~gone], n, size)
+            assert alive.tolist() == [m for m in every if not any(m & g == m for g in dead)]
+
+
+def test_pruned_scan_is_brute_force_beyond_two_by_two(spark, sf):
+    for dominance in ("strict", "pareto"):
+        config = replace(fx.EVENT_CONFIG, dominance=dominance)
+        seeds, _ = workloads._seeds(spark, sf, 600.0, config=config)
+        brute, (found, n) = scan.brute_force(seeds, config), scan.run(seeds, config)
+        told = lambda df: sorted((r.entries, tuple(r.od)) for r in df.collect())
+        assert told(found) == told(brute) and 0 < n < scan.all_candidates(seeds)
+
+
+def test_token_is_drawn_without_itself():
+    """One conditional by hand: prior plus the document's other tokens, times the word's share among the topic's others."""
+    a, own = np.array([0.5, 1.0]), np.array([3.0, 0.0])
+    p = model.token_weights(a, own, np.array([4.0, 1.0]), np.array([10.0, 6.0]), 0.1, 5)
+    assert p == pytest.approx([3.5 * 4.1 / 10.5, 1.0 * 1.1 / 6.5])
+    drawn = []
+    for seed in range(4000):  # one document with two tokens of one word, both of topic 0, and a second word of topic 1
+        rng = np.random.default_rng(seed)
+        counts = [np.array([[2.0, 0.0, 5.0], [0.0, 1.0, 4.0]])]
+        last = np.array([[1.0, 0.0], [0.0, 1.0]])
+        split = model._token_sweep(rng, a, last, last.sum(0), (counts, [counts[0].sum(1)]), np.array([0, 0]), np.array([0, 1]), 0.1)
+        assert split.sum(1).tolist() == [1, 1]
+        drawn.append(split[0, 0])
+    w = np.array([0.5 * 1.1 / 6.3, 2.0 * 0.1 / 5.3])  # the first token: one other of its word in topic 0, six others in all
+    assert np.mean(drawn) == pytest.approx(w[0] / w.sum(), abs=0.03)
+
+
+def test_fractions_keep_their_mean():
+    got = [model.whole_counts(np.array([0.06, 2.5, 3.0]), np.random.default_rng(i)) for i in range(6000)]
+    assert np.mean(got, 0) == pytest.approx([0.06, 2.5, 3.0], abs=0.03)
+
+
+def test_skyline_of_repeated_points():
+    rng = np.random.default_rng(5)
+    for dominance in ("strict", "pareto"):
+        for _ in range(40):
+            p = rng.integers(0, 4, (30, 3)).astype(float)
+            beats = (lambda q, r: (q > r).all()) if dominance == "strict" else (lambda q, r: (q >= r).all() and (q > r).any())
+            assert skyline.undominated(p, dominance).tolist() == [not any(beats(q, r) for q in p) for r in p]
