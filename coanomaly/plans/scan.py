@@ -159,6 +159,7 @@ def run(seeds: DataFrame, config: ScanConfig, aggressive: bool = False) -> tuple
     """
     if config.emit == "on_insert":
         return run_by_levels(seeds, config, aggressive)
+    seeds = checkpoint(seeds)  # both passes read it
     schema = f"scan_ts long, {_CANDIDATE}"
 
     def first(frames):
