@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.numerics import chi2_cdf, col, poisson_logpmf, zip_logpmf
+from ..spec import SourceSpec
+from . import entries, ratio
 
 
 def mean_of(sx="sx", n="n_total") -> Column:
@@ -89,3 +91,62 @@ def choose_by_gof(entries: DataFrame, stats: DataFrame, frame_slots: int, top_bi
 def allocate(rates: DataFrame, shares: DataFrame, on: list[str]) -> DataFrame:
     """Rate of each category: the key's total rate times the category's share (from counts or from topics)."""
     return rates.join(shares, on).withColumn("lam", F.col("lam_total") * F.col("share"))
+
+
+def families_of(stats: DataFrame, sources: tuple[SourceSpec, ...], n_keys: int, **cuts) -> dict[str, str]:
+    """Family of each source: the one it states, else what ``classify`` finds (a row a source comes to the driver).
+
+    A source without instances is Poisson.
+    """
+    found = {r["source"]: r["family"] for r in classify(stats, n_keys, **cuts).collect()} if any(s.family is None for s in sources) else {}
+    return {s.name: s.family or found.get(s.name, "poisson") for s in sources}
+
+
+def count_shares(entry_rows: DataFrame, sources: list[SourceSpec], prior: float = 0.1) -> DataFrame:
+    """(region_id, source, prop, category, share): smoothed shares of the categories by their counts in each region."""
+    by = ["region_id", "source", "prop"]
+    seen = entry_rows.groupBy(*by, "category").agg(F.sum("x").alias("n"))
+    listed = F.element_at(F.create_map(*[c for s in sources for c in (F.lit(s.name), F.array(*map(F.lit, s.categories)))]), F.col("source"))
+    total = seen.groupBy(*by).agg(F.sum("n").alias("total")).withColumn("k", F.size(listed)).withColumn("category", F.explode(listed))
+    share = (F.coalesce("n", F.lit(0.0)) + prior) / (F.col("total") + prior * F.col("k"))
+    return total.join(seen, [*by, "category"], "left").select(*by, "category", share.alias("share"))
+
+
+def learn(entry_rows: DataFrame, sources: tuple[SourceSpec, ...], families: dict[str, str], first: int, last: int, per_day: int = 12, shares: DataFrame | None = None) -> DataFrame:
+    """(region_id, slot_of_day, source, prop, category, family, lam, var, pzero) of each key seen in the history [first, last].
+
+    A zero-inflated source with several categories gets one rate and one share of extra zeros for the sum of its
+    categories, and the rate is spread by ``shares`` (region_id, category, share, and any of slot_of_day, source, prop),
+    which default to the counts'. The others are fitted key by key: zip, Gaussian with its variance, or Poisson. ``var``
+    and ``pzero`` are 0 where the family has none. Null sources and sources not listed are left out.
+    """
+    by, key = ["region_id", "slot_of_day", "source", "prop"], F.col("source")
+    rows = entry_rows.where(key.isin([s.name for s in sources]) & F.col("slot").between(first, last))
+    family = F.element_at(F.create_map(*[F.lit(v) for item in families.items() for v in item]), key)
+    spread = [s for s in sources if families[s.name] == "zip" and len(s.categories) > 1]
+    names = [s.name for s in spread]
+    fitted = fit_zip(entries.stats(rows.where(~key.isin(names)), first, last, per_day)).withColumn("family", family)
+    is_zip, none = F.col("family") == "zip", F.lit(0.0)
+    var = F.when(F.col("family") == "gaussian", variance_of()).otherwise(none)
+    out = fitted.select(*by, "category", "family", F.when(is_zip, F.col("lam")).otherwise(mean_of()).alias("lam"), var.alias("var"), F.when(is_zip, F.col("pzero")).otherwise(none).alias("pzero"))
+    if not spread:
+        return out
+    sparse = rows.where(key.isin(names))
+    whole = sparse.groupBy("region_id", "slot", "source", "prop").agg(F.sum("x").alias("x")).withColumn("category", F.lit("*"))
+    total = fit_zip(entries.stats(whole, first, last, per_day)).select(*by, F.col("lam").alias("lam_total"), "pzero")
+    shares = count_shares(sparse, spread) if shares is None else shares
+    each = allocate(total, shares, [c for c in by if c in shares.columns])
+    return out.unionByName(each.select(*by, "category", F.lit("zip").alias("family"), "lam", none.alias("var"), "pzero"))
+
+
+def score(dense: DataFrame, learnt: DataFrame, families: dict[str, str], floor: float = ratio.FLOOR, impl: str = "arrow", zip_as_poisson: bool = False) -> DataFrame:
+    """Dense entries with their key's distribution, the statistic of their source's family, and its degree.
+
+    Keys never seen get the least rate (and variance). ``zip_as_poisson``: the zero-inflated rate in the Poisson statistic.
+    """
+    on = ["region_id", "slot_of_day", "source", "prop", "category"]
+    family = F.element_at(F.create_map(*[F.lit(v) for item in families.items() for v in item]), F.col("source"))
+    least = lambda c: F.greatest(F.coalesce(c, F.lit(0.0)), F.lit(floor))
+    pzero = F.lit(0.0) if zip_as_poisson else F.coalesce("pzero", F.lit(0.0))
+    rows = dense.join(learnt.select(*on, "lam", "var", "pzero"), on, "left").withColumns({"family": family, "lam": least("lam"), "var": least("var"), "pzero": pzero})
+    return rows.withColumn("stat", ratio.of_family()).withColumn("degree", chi2_cdf("stat", 1, impl))

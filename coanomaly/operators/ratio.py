@@ -86,6 +86,13 @@ def zip_stat(entries, alt: str = "matched", steps: int = 60) -> Column:
     return statistic(zip_ll(entries, F.lit(1.0)), F.greatest(zip_ll(entries, best), zip_ll(entries, matched)))
 
 
+def of_family(x="x", family="family", lam="lam", var="var", pzero="pzero") -> Column:
+    """One entry by its own family, with the matched multiplier. A count of zero in a zip entry is certain at rate 0."""
+    x, lam, pzero = map(col, (x, lam, pzero))
+    zeros = F.when(x > 0, poisson(x, lam)).otherwise(F.greatest(-2 * F.ln(pzero + (1 - pzero) * F.exp(-lam)), F.lit(0.0)))
+    return F.when(col(family) == "gaussian", gaussian(x, lam, var)).when(col(family) == "zip", zeros).otherwise(poisson(x, lam))
+
+
 def saturated_poisson(x, lam, floor: float = FLOOR) -> Column:
     """Each entry with its own best rate: the upper bound of any shared multiplier."""
     return poisson(x, lam, floor)

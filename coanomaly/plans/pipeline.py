@@ -6,51 +6,56 @@ Online, every hour: project the last slots, score, scan, judge against the archi
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.numerics import chi2_cdf
-from ..operators import discs, distributions, entries, ratio, verdict
+from ..operators import discs, distributions, entries, verdict
 from ..sources import io
 from ..spec import ScanConfig
 from ..topics import model, words
 from . import scan
 
 
+def slot_shares(fitted: model.TopicModel, word_set: str, categories: list[str], per_day: int = 12, intervals: int = 6) -> DataFrame:
+    """(region_id, source, slot_of_day, category, share): topic shares within each interval, for each slot that lies in it."""
+    shares = model.interval_shares(model.shares(fitted, word_set), len(categories))
+    name = F.element_at(F.array(*map(F.lit, categories)), F.col("category").cast("int") + 1)
+    width = per_day // intervals
+    slots = F.sequence((F.col("interval") * width).cast("int"), ((F.col("interval") + 1) * width - 1).cast("int"))
+    return shares.select(F.col("doc_id").alias("region_id"), F.lit(word_set).alias("source"), F.explode(slots).alias("slot_of_day"), name.alias("category"), "share")
+
+
 def fit(spark: SparkSession, root: str, version: int, config: ScanConfig, regions: DataFrame, entry_rows: DataFrame, first: int, last: int,
         instances: DataFrame | None = None, features: DataFrame | None = None, sparse: str | None = None, dense: str | None = None, topics: int = 10, rounds: int = 20) -> None:
-    """Write rates and region sets of one version. With instances and features, the sparse source's rates are spread by topics,
-    else by smoothed counts. Running it again for a version gives the same tables."""
+    """Write the distributions and region sets of one version, each source by its family (stated, or found in the history;
+    ``sparse`` is zero-inflated unless it states another). With instances and features, the sparse source's rates are spread
+    by topics, else by smoothed counts. Running it again for a version gives the same tables."""
     per_day = config.slots_per_day
-    st = entries.stats(entry_rows, first, last, per_day)
     by_name = {s.name: s for s in config.sources}
-    plain = distributions.fit_poisson(st).select("region_id", "slot_of_day", "source", "prop", "category", "lam")
-    if sparse:
-        spec = by_name[sparse]
-        total = st.where(F.col("source") == sparse).groupBy("region_id", "slot_of_day").agg((F.sum("sx") / F.max("n_total")).alias("lam_total"))
-        if instances is not None and features is not None:
-            intervals = 6
-            cells = words.category_by_interval(instances.where(F.col("source") == sparse), list(spec.categories), intervals, sparse)
-            sets, sizes = [sparse], [intervals * len(spec.categories)]
-            if dense:
-                cells = cells.unionByName(words.flow_by_halfhour(instances.where(F.col("source") == dense), list(by_name[dense].props), word_set=dense))
-                sets, sizes = [sparse, dense], [*sizes, 48 * len(by_name[dense].props)]
-            fitted = model.fit(words.pack(cells, features.withColumnRenamed("region_id", "doc_id"), sets), sets, sizes, k=topics, rounds=rounds, sampler="cell")
-            names = F.array(*map(F.lit, spec.categories))
-            shares = model.interval_shares(model.shares(fitted, sparse), len(spec.categories))
-            shares = shares.withColumn("category", F.element_at(names, F.col("category").cast("int") + 1)).withColumnRenamed("doc_id", "region_id")
-            slots = F.sequence(F.col("interval") * (per_day // intervals), (F.col("interval") + 1) * (per_day // intervals) - 1)
-            shares = shares.withColumn("slot_of_day", F.explode(slots)).select("region_id", "slot_of_day", "category", "share")
-            spread = distributions.allocate(total, shares, ["region_id", "slot_of_day"])
-        else:
-            seen = st.where(F.col("source") == sparse).groupBy("region_id", "category").agg(F.sum("sx").alias("n"))
-            whole = seen.groupBy("region_id").agg(F.sum("n").alias("t")).withColumn("category", F.explode(F.array(*map(F.lit, spec.categories))))
-            smooth = (F.coalesce("n", F.lit(0.0)) + 0.1) / (F.col("t") + 0.1 * len(spec.categories))
-            spread = distributions.allocate(total, whole.join(seen, ["region_id", "category"], "left").select("region_id", "category", smooth.alias("share")), ["region_id"])
-        spread = spread.select("region_id", "slot_of_day", F.lit(sparse).alias("source"), F.lit(spec.props[0]).alias("prop"), "category", "lam")
-        plain = plain.where(F.col("source") != sparse).unionByName(spread)
-    io.write_model(plain, root, "rates", version)
+    n_keys = regions.count() * per_day
+    families = distributions.families_of(entries.stats(entry_rows, first, last, per_day), config.sources, n_keys)
+    if sparse and by_name[sparse].family is None:
+        families[sparse] = "zip"
+    shares = None
+    if sparse and instances is not None and features is not None:
+        spec, intervals = by_name[sparse], 6
+        cells = words.category_by_interval(instances.where(F.col("source") == sparse), list(spec.categories), intervals, sparse)
+        sets, sizes = [sparse], [intervals * len(spec.categories)]
+        if dense:
+            cells = cells.unionByName(words.flow_by_halfhour(instances.where(F.col("source") == dense), list(by_name[dense].props), word_set=dense))
+            sets, sizes = [sparse, dense], [*sizes, 48 * len(by_name[dense].props)]
+        fitted = model.fit(words.pack(cells, features.withColumnRenamed("region_id", "doc_id"), sets), sets, sizes, k=topics, rounds=rounds, sampler="cell")
+        shares = slot_shares(fitted, sparse, list(spec.categories), per_day, intervals)
+        others = [s for s in config.sources if s.name != sparse and families[s.name] == "zip" and len(s.categories) > 1]
+        if others:
+            counted = distributions.count_shares(entry_rows.where(F.col("slot").between(first, last)), others).drop("prop")
+            counted = counted.withColumn("slot_of_day", F.explode(F.sequence(F.lit(0), F.lit(per_day - 1))))
+            shares = shares.unionByName(counted)
+    learnt = distributions.learn(entry_rows, config.sources, families, first, last, per_day, shares)
+    io.write_model(learnt, root, "rates", version)
     io.write_model(discs.disc_sets(regions, config.delta_d), root, "disc_sets", version)
     io.write_model(regions, root, "regions", version)
 
@@ -61,8 +66,10 @@ def detect(spark: SparkSession, root: str, config: ScanConfig, entry_rows: DataF
     keys = spark.createDataFrame([(s.name, p, c) for s in config.sources for p in s.props for c in s.categories], "source string, prop string, category string")
     w = config.window_slots
     dense = entries.densify(entry_rows, regions, min(scans) - w + 1, max(scans), keys).withColumn("slot_of_day", entries.slot_of_day(F.col("slot"), config.slots_per_day))
-    scored = dense.join(rates.drop("version"), ["region_id", "slot_of_day", "source", "prop", "category"], "left")
-    scored = scored.withColumn("lam", F.greatest(F.coalesce("lam", F.lit(0.0)), F.lit(config.floor))).withColumn("degree", chi2_cdf(ratio.poisson("x", "lam"), 1, "arrow"))
+    found = {r["source"]: r["family"] for r in rates.select("source", "family").distinct().collect()}  # one row a source
+    families = {s.name: found.get(s.name) or s.family or "poisson" for s in config.sources}
+    config = replace(config, sources=tuple(replace(s, family=families[s.name]) for s in config.sources))
+    scored = distributions.score(dense, rates.drop("version"), families, config.floor)
     of = F.filter(F.array(*[F.lit(s).cast("long") for s in scans]), lambda s: (F.col("slot") <= s) & (F.col("slot") > s - w))
     scored = scored.withColumn("scan_ts", F.explode(of))
     sky, _ = scan.run(scan.seed(scan.entry_evidence(scored, config), sets.drop("version"), config), config)

@@ -25,9 +25,16 @@ MASK_BITS = 62
 EVIDENCE = "region_id long, slot long, x array<double>, lam array<double>, sq array<double>, n array<double>, top array<double>"
 
 
+def extra_of(config: ScanConfig) -> list[str]:
+    """What the families of the consistent sources need beside counts and rates."""
+    found = {s.family for s in config.sources if s.consistent}
+    return [column for column, family in (("var", "gaussian"), ("pzero", "zip")) if family in found]
+
+
 def entry_evidence(scored: DataFrame, config: ScanConfig, scan: str = "scan_ts") -> DataFrame:
     """One row for each (scan, region, slot) from rows (source, prop, category, x, lam, degree): counts and rates of consistent
-    sources in category order, and for the others the sum of squares, number and maximum of the degrees."""
+    sources in category order, and for the others the sum of squares, number and maximum of the degrees. Where a
+    consistent source is Gaussian or zero-inflated the rows have var or pzero too."""
     shared = [(s.name, c) for s in config.sources if s.consistent for c in s.categories]
     own = [s.name for s in config.sources if not s.consistent]
     pick = lambda f, name, c, default: F.coalesce(f(F.when((F.col("source") == name) & (F.col("category") == c), F.col(default))), F.lit(0.0))
@@ -37,7 +44,7 @@ def entry_evidence(scored: DataFrame, config: ScanConfig, scan: str = "scan_ts")
     return scored.groupBy(scan, "region_id", "slot").agg(
         arr([pick(F.sum, s, c, "x") for s, c in shared]).alias("x"), arr([pick(F.sum, s, c, "lam") for s, c in shared]).alias("lam"),
         arr([of(F.sum, s, F.col("degree") * F.col("degree")) for s in own]).alias("sq"), arr([of(F.count, s, F.col("degree")).cast("double") for s in own]).alias("n"),
-        arr([of(F.max, s, F.col("degree")) for s in own]).alias("top"),
+        arr([of(F.max, s, F.col("degree")) for s in own]).alias("top"), *[arr([pick(F.sum, s, c, e) for s, c in shared]).alias(e) for e in extra_of(config)],
     )
 
 
@@ -46,7 +53,7 @@ def seed(evidence: DataFrame, sets: DataFrame, config: ScanConfig, scan: str = "
     where = sets.select("set_id", F.explode("members").alias("region_id"))
     back = F.array(*map(F.lit, range(config.span_slots)))
     rows = evidence.join(where, "region_id").withColumn("b", F.explode(back)).withColumn("start_slot", F.col("slot") - F.col("b"))
-    item = F.struct("slot", "region_id", "x", "lam", "sq", "n", "top")
+    item = F.struct("slot", "region_id", "x", "lam", "sq", "n", "top", *extra_of(config))
     out = rows.groupBy(scan, "set_id", "start_slot").agg(F.sort_array(F.collect_list(item)).alias("entries"))
     whole = F.size(F.array_distinct(F.transform("entries", lambda e: e.slot))) == config.span_slots
     guard = F.when(F.size("entries") > MASK_BITS, F.raise_error(F.lit(f"a candidate has more than {MASK_BITS} entries"))).otherwise(F.lit(True))
@@ -54,28 +61,66 @@ def seed(evidence: DataFrame, sets: DataFrame, config: ScanConfig, scan: str = "
 
 
 class Scorer:
-    """Degrees of many subsets of one row's entries at once: bit matrix times evidence."""
+    """Degrees of many subsets of one row's entries at once: bit matrix times evidence, by each source's family."""
 
     def __init__(self, config: ScanConfig):
         self.config = config
 
-    def _stat(self, x: np.ndarray, lam: np.ndarray) -> np.ndarray:
+    def _poisson(self, bits, x, lam):
+        """Statistics of the subsets with one multiplier, and each entry's with its own: no multiplier beats the sum of these."""
+        def stat(x, lam):
+            lam = np.maximum(lam, self.config.floor)
+            return np.maximum(2 * (np.where(x > 0, x * np.log(np.where(x > 0, x, 1.0) / lam), 0.0) - x + lam), 0.0)
+
+        return stat(bits @ x, bits @ lam), stat(x, lam)
+
+    def _zip(self, bits, x, lam, pzero):
+        """The same with extra zeros: an entry of zero is likeliest, and certain, at multiplier 0."""
         lam = np.maximum(lam, self.config.floor)
-        return np.maximum(2 * (np.where(x > 0, x * np.log(np.where(x > 0, x, 1.0) / lam), 0.0) - x + lam), 0.0)
+        with np.errstate(divide="ignore"):
+            extra, left = np.log(pzero), np.log1p(-pzero)
+        zero = lambda i, p: np.logaddexp(extra[i], left[i] - lam[i] * p)
+        total, seen = bits @ x, x > 0
+        p = total / np.maximum(bits @ lam, self.config.floor)
+        gain = np.where(total > 0, total * np.log(np.where(total > 0, p, 1.0)), 0.0) - (p - 1) * (bits @ np.where(seen, lam, 0.0))
+        for i in range(len(x)):
+            gain += bits[:, i : i + 1] * np.where(seen[i], 0.0, zero(i, p) - zero(i, 1.0))
+        positive = 2 * (np.where(seen, x * np.log(np.where(seen, x, 1.0) / lam), 0.0) - x + lam)
+        own = np.where(seen, positive, -2 * np.logaddexp(extra, left - lam))
+        return np.maximum(2 * gain, 0.0), np.maximum(own, 0.0)
+
+    def _gaussian(self, bits, x, mu, var):
+        """The same with means p * mu and variances p * var; no multiplier is below the floor."""
+        mu, var = np.maximum(mu, self.config.floor), np.maximum(var, self.config.floor)
+
+        def gain(p, a, m, n):
+            return np.maximum(a + m - a / p - p * m - n * np.log(p), 0.0)
+
+        a, m = x * x / var, mu * mu / var
+        n = bits.sum(1, keepdims=True)
+        shared = np.maximum((bits @ x) / np.maximum(bits @ mu, self.config.floor), self.config.floor)
+        best = np.maximum(2 * a / (1 + np.sqrt(1 + 4 * m * a)), self.config.floor)
+        return gain(shared, bits @ a, bits @ m, n), gain(best, a, m, 1.0)
 
     def __call__(self, masks: np.ndarray, entries) -> tuple[np.ndarray, np.ndarray]:
         """(degrees, upper bounds of the degrees of all their subsets), a column for each source."""
         stack = lambda name: np.array([list(e[name]) for e in entries], float)
         bits = ((masks[:, None] >> np.arange(len(entries))) & 1).astype(float)
         x, lam, sq, n, top = map(stack, ("x", "lam", "sq", "n", "top"))
-        total, rate, single = (bits @ x, bits @ lam, self._stat(x, lam)) if x.size else (None, None, None)
+        extra = {e: stack(e) for e in extra_of(self.config)}
         od, up, at, flow = [], [], 0, 0
         for s in self.config.sources:
             if s.consistent:
                 cut = slice(at, at := at + len(s.categories))
                 df = len(s.categories) if self.config.df == "categories" else 1
-                od.append(chi2_cdf_np(self._stat(total[:, cut], rate[:, cut]).sum(1), df))
-                up.append(chi2_cdf_np(bits @ single[:, cut].sum(1), df))
+                if s.family == "zip":
+                    together, alone = self._zip(bits, x[:, cut], lam[:, cut], extra["pzero"][:, cut])
+                elif s.family == "gaussian":
+                    together, alone = self._gaussian(bits, x[:, cut], lam[:, cut], extra["var"][:, cut])
+                else:
+                    together, alone = self._poisson(bits, x[:, cut], lam[:, cut])
+                od.append(chi2_cdf_np(together.sum(1), df))
+                up.append(chi2_cdf_np(bits @ alone.sum(1), df))
             else:
                 od.append(np.sqrt(np.divide(bits @ sq[:, flow], b := bits @ n[:, flow], out=np.zeros(len(masks)), where=b > 0)))
                 up.append((bits * top[:, flow]).max(1) if self.config.bound == "max" else od[-1])

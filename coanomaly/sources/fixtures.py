@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -91,6 +93,27 @@ def event_scored(spark: SparkSession, sf_dir: str, entry_rows: DataFrame | None
     return joined.withColumn("degree", chi2_cdf("stat", 1, impl)).withColumn("scan_ts", F.explode(back))
 
 
+def event_families(stats: DataFrame) -> dict[str, str]:
+    """Families as found in the history; a source is sparse from three quarters of zeros, as nations are few and large."""
+    return distributions.families_of(stats, EVENT_SOURCES, 25 * 12, sparse_zero_share=0.75)
+
+
+def family_config(config: ScanConfig, families: dict[str, str]) -> ScanConfig:
+    """The scan with each source's family stated."""
+    return replace(config, sources=tuple(replace(s, family=families[s.name]) for s in config.sources))
+
+
+def family_scored(spark: SparkSession, sf_dir: str, shares: DataFrame | None = None, scans: list[int] | None = None, zip_as_poisson: bool = False) -> tuple[DataFrame, ScanConfig]:
+    """Dense entries of each scan scored by the family of their source, and the scan's settings with these families."""
+    entry_rows, scans = event_entries(spark, sf_dir), scans or [SCAN_LAST]
+    families = event_families(entries.stats(entry_rows, FIRST, HISTORY_END))
+    learnt = distributions.learn(entry_rows, EVENT_SOURCES, families, FIRST, HISTORY_END, shares=shares)
+    dense = entries.densify(entry_rows, nations(spark, sf_dir), min(scans) - 4, max(scans), event_keys(spark)).withColumn("slot_of_day", entries.slot_of_day(F.col("slot")))
+    back = F.filter(F.array(*[F.lit(s).cast("long") for s in scans]), lambda s: (F.col("slot") <= s) & (F.col("slot") > s - 5))
+    scored = distributions.score(dense, learnt, families, zip_as_poisson=zip_as_poisson)
+    return scored.withColumn("scan_ts", F.explode(back)), family_config(EVENT_CONFIG, families)
+
+
 def trade_entries(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Weekly flows between supplier and customer nations, and the sparse urgent orders by segment."""
     items, orders = table(spark, sf_dir, "lineitem"), table(spark, sf_dir, "orders")
@@ -144,13 +167,14 @@ def trade_dense(spark: SparkSession, sf_dir: str, entry_rows: DataFrame, first:
 
 
 def trade_scored(dense: DataFrame, stats: DataFrame, scans: list[int], impl: str = "arrow") -> DataFrame:
-    """Dense entries of each scan with rate or mean, statistic and degree: matched Gaussian flows, C by its pooled rate."""
+    """Dense entries of each scan with rate or mean, statistic and degree: matched Gaussian flows, C zero-inflated."""
     from ..functions.numerics import chi2_cdf
 
-    hist = stats.select("region_id", "source", "prop", "category", distributions.mean_of().alias("mu"), distributions.variance_of().alias("var"))
-    rows = dense.join(hist, ["region_id", "source", "prop", "category"], "left").fillna(0.0, ["mu", "var"])
-    rows = rows.withColumn("lam", F.greatest("mu", F.lit(ratio.FLOOR)))
-    flow = ratio.gaussian("x", "lam", F.greatest("var", F.lit(ratio.FLOOR)))
-    rows = rows.withColumn("stat", F.when(F.col("source") == "C", ratio.poisson("x", "lam")).otherwise(flow))
+    fitted, sparse = distributions.fit_zip(stats), F.col("source") == "C"
+    rate = F.when(sparse, F.col("lam")).otherwise(distributions.mean_of())
+    hist = fitted.select("region_id", "source", "prop", "category", rate.alias("lam"), distributions.variance_of().alias("var"), F.when(sparse, F.col("pzero")).otherwise(0.0).alias("pzero"))
+    rows = dense.join(hist, ["region_id", "source", "prop", "category"], "left").fillna(0.0, ["lam", "var", "pzero"])
+    rows = rows.withColumns({c: F.greatest(c, F.lit(ratio.FLOOR)) for c in ("lam", "var")}).withColumn("family", F.when(sparse, "zip").otherwise("gaussian"))
+    rows = rows.withColumn("stat", ratio.of_family())
     back = F.filter(F.array(*[F.lit(s).cast("long") for s in scans]), lambda s: (F.col("slot") <= s) & (F.col("slot") > s - 5))
     return rows.withColumn("degree", chi2_cdf("stat", 1, impl)).withColumn("scan_ts", F.explode(back))

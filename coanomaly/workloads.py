@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from .functions.numerics import chi2_cdf, chi2_quantile, ln_factorial, zip_pmf
 from .operators import deviation, discs, distributions, entries, metrics, ratio, regions, skyline, subsets, verdict
 from .operators.joins import asof
-from .plans import scan
+from .plans import pipeline, scan
 from .sources import fixtures as fx
 from .sources import io
 from .sources.io import table
@@ -258,6 +258,25 @@ def allocate_rates(spark, sf):
     return r6(fx.event_rates(fx.event_entries(spark, sf)), "lam")
 
 
+_LEARN = f"""per as (select *, (greatest(sxx / n_total - (sx / n_total) ** 2, 0)) / (sx / n_total) ratio from st),
+fam as (select source, case when 1 - sum(n_total - n_zero)::double / (29 * 300 * count(distinct prop || category)) >= 0.75::double then 'zip' when avg(ratio) >= 2 then 'gaussian' else 'poisson' end family from per group by source),
+za as (select region_id, slot_of_day, source, prop, category, n_total, n_zero, sx, sxx from st where source <> 'C'
+  union all select region_id, (slot % 12)::int, 'C', '-', '*', 29, 29 - count(*), sum(x), sum(x * x) from (select region_id, slot, sum(x) x from fe where source = 'C' and slot between {H} and {H_END} group by all) group by all),
+{_NEWTON.replace("from ts)", "from za)")},
+zr as (select region_id, slot_of_day, source, prop, category, case when rate is not null and 1 - mean / rate > 0 then rate else mean end lam, case when rate is not null and 1 - mean / rate > 0 then 1 - mean / rate else 0 end pzero from n),
+learnt as (select st.region_id, st.slot_of_day, st.source, st.prop, st.category, family, case family when 'zip' then zr.lam else sx / n_total end lam,
+    case family when 'gaussian' then greatest(sxx / n_total - (sx / n_total) * (sx / n_total), 0) else 0::double end var, case family when 'zip' then pzero else 0::double end pzero
+  from st join fam using (source) left join zr using (region_id, slot_of_day, source, prop, category) where source <> 'C' or family <> 'zip'
+  union all select zr.region_id, slot_of_day, 'C', '-', shares.category, 'zip', lam * share, 0, pzero from zr join shares using (region_id) join fam using (source) where source = 'C' and family = 'zip')"""
+
+
+@query(f"with {FE}, {STATS}, {SHARES}, {_LEARN} select region_id, slot_of_day, source, prop, category, family, round(lam, 6) lam, round(var, 6) var, round(pzero, 6) pzero from learnt")
+def learn_distributions(spark, sf):
+    """Every source's distribution by its family: zero-inflated rates spread over categories, Gaussian, or Poisson."""
+    rows = fx.event_entries(spark, sf)
+    return r6(distributions.learn(rows, fx.EVENT_SOURCES, fx.event_families(fe_stats(spark, sf)), H, H_END), "lam", "var", "pzero")
+
+
 # ---- ratio tests
 
 _G = f"""{ALL_FT}, g as (select td.*, greatest(coalesce(mu, 0), 0.001::double) mu, greatest(coalesce(var, 0), 0.001::double) var from td left join th using (region_id, source, prop, category) where source <> 'C')"""
@@ -524,22 +543,50 @@ def _scan_out(df):
     return df.select("scan_ts", "entries", at(0).alias("od_a"), at(1).alias("od_b"), at(2).alias("od_c"))
 
 
-def _scan_sql(sets: str) -> str:
+_SHARED_POISSON = f"cs as (select entries, category, {pois('sum(x)', 'sum(lam)')} st from e join scored using (region_id, slot) where source = 'C' group by all)"
+
+
+def _scan_sql(sets: str, scored: str = ALL_FE, shared: str = _SHARED_POISSON) -> str:
     """All 15 subsets of two regions and two slots, scored in plain SQL, and the undominated ones. ``sets``: CTE pairs(a, b)."""
-    return f"""{ALL_FE}, {LATTICE}, {sets},
+    return f"""{scored}, {LATTICE}, {sets},
 cand as (select a, b, s.slot s, m::int m from pairs cross join range({S1}, {S2}) s(slot) cross join range(1, 16) k(m)),
 ent as (select a, b, s, m, case when i in (0, 2) then a else b end region_id, s + i // 2 slot from cand cross join range(4) r(i) where (m >> i::int) & 1 = 1),
 nm as (select a, b, s, m, string_agg(region_id || '@' || slot, ';' order by slot, region_id) entries from ent group by all),
 un as (select entries, min((a, b, s, m)) k from nm group by entries),
 e as (select un.entries, ent.region_id, ent.slot from un join ent on ent.a = un.k[1] and ent.b = un.k[2] and ent.s = un.k[3] and ent.m = un.k[4]),
 fl as (select entries, source, round(sqrt(avg(degree * degree)), 9) od from e join scored using (region_id, slot) where source <> 'C' group by all),
-cs as (select entries, category, {pois('sum(x)', 'sum(lam)')} st from e join scored using (region_id, slot) where source = 'C' group by all),
+{shared},
 cc as (select entries, round({cdf('sum(st)', 10)}, 9) od from cs group by entries),
 v as (select entries, (select od from fl where fl.entries = un.entries and source = 'A') x, (select od from fl where fl.entries = un.entries and source = 'B') y, (select od from cc where cc.entries = un.entries) z from un)
 select {S2}::bigint scan_ts, entries, round(x, 6) od_a, round(y, 6) od_b, round(z, 6) od_c from v where not exists (select 1 from v w where w.x > v.x and w.y > v.y and w.z > v.z)"""
 
 
-_SCAN = _scan_sql("pairs as (select a.region_id a, b.region_id b from reg a join reg b on a.region_id < b.region_id and (a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2 <= 90000)").replace("sum(st)", "ss").replace("from cs group by entries)", "from (select entries, sum(st) ss from cs group by entries))")
+_PAIRS = "pairs as (select a.region_id a, b.region_id b from reg a join reg b on a.region_id < b.region_id and (a.cx - b.cx) ** 2 + (a.cy - b.cy) ** 2 <= 90000)"
+_summed = lambda sql: sql.replace("sum(st)", "ss").replace("from cs group by entries)", "from (select entries, sum(st) ss from cs group by entries))")
+_SCAN = _summed(_scan_sql(_PAIRS))
+_FAMILY_SCORED = f"""with {FE}, {STATS}, {KEYS}, {DENSE}, {SHARES}, {_LEARN},
+known as (select d.*, f.family, greatest(coalesce(lam, 0), 0.001::double) lam, greatest(coalesce(var, 0), 0.001::double) var, coalesce(pzero, 0)::double pzero from dense d join fam f using (source)
+  left join learnt r on r.region_id = d.region_id and r.slot_of_day = d.slot % 12 and r.source = d.source and r.prop = d.prop and r.category = d.category),
+scored as (select *, {cdf('stat')} degree from (select *, case when family = 'gaussian' then greatest((x - lam) ** 2 / var - ln(greatest(x / lam, 0.001::double)), 0)
+  when family = 'zip' and x = 0 then greatest(-2 * ln(pzero + (1 - pzero) * exp(-lam)), 0) else {pois('x', 'lam')} end stat from known))"""
+_SHARED_ZIP = f"""cp as (select *, sum(x) over (partition by entries, category) / sum(lam) over (partition by entries, category) p from e join scored using (region_id, slot) where source = 'C'),
+cs as (select entries, category, greatest(2 * (sum({_ZLL('p')}) - sum({_ZLL('1')})), 0) st from cp group by all)"""
+
+
+@query(_summed(_scan_sql(_PAIRS, _FAMILY_SCORED, _SHARED_ZIP)))
+def scan_families(spark, sf):
+    """The scan with each source's own family: own degrees and the shared multiplier's statistic by it."""
+    scored, config = fx.family_scored(spark, sf)
+    return _scan_out(scan.run(scan.seed(scan.entry_evidence(scored, config), discs.disc_sets(fx.nations(spark, sf), 300.0), config), config)[0])
+
+
+@query()
+def scan_zip_as_poisson(spark, sf):
+    """The same with the zero-inflated rates in the Poisson statistic."""
+    scored, config = fx.family_scored(spark, sf, zip_as_poisson=True)
+    config = fx.family_config(config, {s.name: "poisson" if s.family == "zip" else s.family for s in config.sources})
+    return _scan_out(scan.run(scan.seed(scan.entry_evidence(scored, config), discs.disc_sets(fx.nations(spark, sf), 300.0), config), config)[0])
+
 
 
 @query(_SCAN)
@@ -804,9 +851,10 @@ def nation_features(spark, sf):
     return words.standardised(wide, "region_id", FEATURE_NAMES)
 
 
-def _fitted(spark, sf, **options):
+def _fitted(spark, sf, day_class=None, days=None, **options):
     inst = fx.event_instances(spark, sf)
-    cells = words.category_by_interval(inst.where("source = 'C'"), list(fx.TEN)).unionByName(words.flow_by_halfhour(inst.where("source = 'A'"), ["in", "out"]))
+    inst = words.of_class(inst, day_class) if day_class else inst
+    cells = words.category_by_interval(inst.where("source = 'C'"), list(fx.TEN)).unionByName(words.flow_by_halfhour(inst.where("source = 'A'"), ["in", "out"], days))
     packed = words.pack(cells, nation_features(spark, sf).withColumnRenamed("region_id", "doc_id"), ["C", "A"])
     return model.fit(packed, ["C", "A"], [60, 96], **({"k": 4, "rounds": 4, "optimise_every": 2, "evaluations": 4, "sampler": "expected"} | options))
 
@@ -843,11 +891,20 @@ def topics_merged(spark, sf):
 
 @query()
 def scan_topic_rates(spark, sf):
-    """The scan with rates that the topic model's shares spread over categories."""
-    spread = model.interval_shares(model.shares(_fitted(spark, sf), "C"), 10)
-    band = spread.groupBy(F.col("doc_id").alias("region_id"), "category").agg(F.avg("share").alias("share"))
-    seeds = scan.seed(scan.entry_evidence(fx.event_scored(spark, sf, shares=band), fx.EVENT_CONFIG), discs.disc_sets(fx.nations(spark, sf), 300.0), fx.EVENT_CONFIG)
-    return _scan_out(scan.run(seeds, fx.EVENT_CONFIG)[0])
+    """The scan by families, with zero-inflated rates that the topic model's shares of each band of the day spread over categories."""
+    shares = pipeline.slot_shares(_fitted(spark, sf), "C", list(fx.TEN))
+    scored, config = fx.family_scored(spark, sf, shares)
+    return _scan_out(scan.run(scan.seed(scan.entry_evidence(scored, config), discs.disc_sets(fx.nations(spark, sf), 300.0), config), config)[0])
+
+
+@query()
+def topics_day_classes(spark, sf):
+    """One model of the weekdays and one of the weekends; flows are means of a day of their class."""
+    out, days = None, entries.slots_in(H, S2, 12, ["day_class"])
+    for kind in ("weekday", "weekend"):
+        theta = model.theta(_fitted(spark, sf, kind, max(days[(kind,)] // 12, 1))).select(F.lit(kind).alias("day_class"), "doc_id", F.posexplode("theta").alias("topic", "p"))
+        out = theta if out is None else out.unionByName(theta)
+    return out
 
 
 _KL = f"""with {FE}, c as (select region_id, event_id, category from inst where source = 'C'),
@@ -993,10 +1050,11 @@ def zero_share_users(spark, sf):
     return out.withColumn("zero_share", F.round(1 - F.col("seen") / F.col("cells"), 6))
 
 
-_CASE = f"""{ALL_FT}, c as (select td.region_id, td.slot, td.source, td.prop, td.category, greatest(coalesce(mu, 0), 0.001::double) mu, greatest(coalesce(var, 0), 0.001::double) var,
+_CASE = f"""{ALL_FT}, {_ZIP_FIT}, c as (select td.region_id, td.slot, td.source, td.prop, td.category, greatest(coalesce(mu, 0), 0.001::double) mu, greatest(coalesce(th.var, 0), 0.001::double) var,
+  greatest(coalesce(zf.lam, 0), 0.001::double) lam, coalesce(zf.pzero, 0)::double pzero,
   case when source = 'C' then td.x + (td.slot = 303 and category = 'BUILDING')::int else coalesce(mu + (case when prop = 'in' then 1.6::double else 1.4::double end) * sqrt(var), td.x) end x
-  from td left join th using (region_id, source, prop, category) where td.region_id in (10, 11) and td.slot in (303, 304)),
-s as (select *, case when source = 'C' then {pois('x', 'mu')} else greatest((x - mu) ** 2 / var - ln(greatest(x / mu, 0.001::double)), 0) end stat from c)"""
+  from td left join th using (region_id, source, prop, category) left join zf using (region_id, source, prop, category) where td.region_id in (10, 11) and td.slot in (303, 304)),
+s as (select *, case when source = 'C' and x = 0 then greatest(-2 * ln(pzero + (1 - pzero) * exp(-lam)), 0) when source = 'C' then {pois('x', 'lam')} else greatest((x - mu) ** 2 / var - ln(greatest(x / mu, 0.001::double)), 0) end stat from c)"""
 
 
 @query(f"{_CASE} select region_id, slot, source, prop, category, round({cdf('stat')}, 5) degree from s")
