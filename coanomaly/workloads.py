@@ -727,6 +727,24 @@ _TRUTH = """truth as (select j::int event_id, ((7 * j + 3) % 25 + case when k =
 _FLAGGED = "flagged as (select region_id, slot from tb where source in ('A', 'B') group by all having bool_or(deviates))"
 
 
+@query(f"""{ALL_FT}, {_TRUTH}, spots as (select distinct region_id, unnest([start_slot, end_slot])::bigint slot from truth),
+lb as (select tb.region_id, tb.slot, tb.source, case when spots.slot is not null and th.mu is not null then abs(4 * sqrt(th.var)) > 3 * std else deviates end deviates
+  from tb left join th using (region_id, source, prop, category) left join spots on spots.region_id = tb.region_id and spots.slot = tb.slot where tb.source <> 'C')
+select 'A' sources, region_id, slot, count(*) n_dev from lb where source = 'A' group by all having bool_and(deviates)
+union all select 'B', region_id, slot, count(*) from lb where source = 'B' group by all having bool_and(deviates)
+union all select 'A,B', region_id, slot, count(*) from lb group by all having bool_and(deviates)""")
+def base_all_injected(spark, sf):
+    """The baselines that want every property to deviate, on flows with events of four deviations put in."""
+    rows = fx.trade_entries(spark, sf)
+    stats = fx.trade_stats(rows)
+    loud = fx.inject(fx.trade_dense(spark, sf, rows), stats, fx.injected_truth(spark), 4.0, 4.0)
+    banded, out = io.checkpoint(deviation.bands(loud, stats, [])), None
+    for sources in (["A"], ["B"], ["A", "B"]):
+        found = deviation.run(banded, sources, "all").select(F.lit(",".join(sources)).alias("sources"), "region_id", "slot", "n_dev")
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
 def _flagged(spark, sf):
     return deviation.run(_trade_banded(spark, sf), ["A", "B"], "any").select("region_id", "slot")
 
@@ -1014,6 +1032,33 @@ def stream_counts(spark, sf):
     return spark.read.parquet(f"{folder}/out")
 
 
+# a batch drops what the watermark of the batch before it had passed, so rows of the tenth day's last hours could still count
+_LATE = f"ts_s < {(H + 108) * 7200} and event_id % 97 = 0"
+
+
+@query(f"""with {FE}, kept as (select * from inst where not ({_LATE}))
+select ts_s // 3600 as hour, region_id, source, prop, category, count(*)::double x from kept where (ts_s // 3600 + 1) * 3600 <= (select max(ts_s) from kept) - 7200 group by all""")
+def stream_finished(spark, sf):
+    """Finished hours of a stream in three deliveries, a tenth of the rows delivered twice: repeats count once, rows of the
+    first nine days that come with the last delivery are dropped as late, and hours that the watermark hasn't passed wait."""
+    folder = io.shared_folder(spark, "stream")
+    rows = fx.event_instances(spark, sf).withColumn("ts_s", F.unix_seconds("ts"))
+    late, border = F.expr(_LATE), [(H + days * 12) * 7200 for days in (10, 20)]
+    part = F.when(late, 2).otherwise(sum((F.col("ts_s") >= b).cast("int") for b in border))
+    rows = io.checkpoint(rows.withColumn("part", part))
+    rows = rows.unionByName(rows.where("event_id % 10 = 0"))
+    for i in range(3):  # one delivery after the other, each a file, as their order is what matters here
+        rows.where(F.col("part") == i).drop("part", "ts_s").coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    schema = spark.read.parquet(f"{folder}/in").schema
+    live_rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+
+    def keep(batch, i):
+        batch.write.mode("overwrite").parquet(f"{folder}/out/batch={i}")
+
+    live.scan_query(live.hourly_counts(live_rows, unique="event_id"), f"{folder}/state", keep).awaitTermination()
+    return spark.read.parquet(f"{folder}/out").drop("batch")
+
+
 @query()
 def stream_scan(spark, sf):
     """The scan at an odd hour from streamed hourly counts: slots end with the scan."""
