@@ -14,7 +14,9 @@ in spilling shuffles, not in memory of a task:
    again at the finer level, only to be counted.
 
 Documents are read by pieces of bounded size. No list of one name is ever gathered: names meet in partial sums, and in
-joins that can be split.
+joins that can be split. What is gathered for a document are its own places, never more than its bytes.
+
+Equal means equal hashes: tuples and blocks by two of 64 bits (group and name), single windows by one.
 
 Defined results: null text is empty; texts shorter than ``length`` keep all; repeated rows each count as an occurrence,
 so both lose what they share; null ids are kept; an empty table gives an empty result; other columns are ignored.
@@ -34,8 +36,8 @@ from .common import U64, broadcast_if_small, cut_lineage, mix64, row_slices, tab
 from .shingles import SpanHashes
 
 SLICE, PIECE, BLOCK = 1 << 21, 1 << 23, 16
-#: Broadcast limit: documents with work to do (a key and a few places each).
-MAX_KEYS = 500_000
+#: Broadcast limit: places (at most 48 bytes each) of all documents with work to do; each document has one at least.
+MAX_PLACES = 2_000_000
 
 
 def _pieces(data: np.ndarray, offsets: np.ndarray, length: int):
@@ -172,6 +174,12 @@ def _settle(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     return whole, cut_lineage(look.groupBy("key").agg(F.collect_list("place").alias("places")))
 
 
+def _light(rows: DataFrame, lists: str) -> DataFrame:
+    """A broadcast of the rows where their lists, all together, are within the limit."""
+    places = rows.agg(F.sum(F.size(lists))).first()[0]
+    return broadcast_if_small(rows, places or 0, MAX_PLACES)
+
+
 def _merge(grouped: DataFrame, length: int) -> DataFrame:
     """Maximal removed runs of each key from its repeated windows."""
 
@@ -192,7 +200,7 @@ def _merge(grouped: DataFrame, length: int) -> DataFrame:
 def removed_runs(keyed: DataFrame, length: int = 200, sample: int = 64) -> DataFrame:
     """(key, starts, ends) of the rows (key, text) that lose bytes; ends are exclusive. A key names one text."""
     # a name met once lies in a row that isn't repeated; told places may be counted again, as they are repeated anyway
-    texts = lambda look: keyed.join(broadcast_if_small(look, look.count(), MAX_KEYS), "key")
+    texts = lambda look: keyed.join(_light(look, "places"), "key")
     whole, look = _settle(_tuples(keyed, length, sample))
     blocks, look = _settle(_blocks(texts(look), length))
     windows = cut_lineage(_windows(texts(look), length))
@@ -207,7 +215,7 @@ def remove(docs: DataFrame, length: int = 200, sample: int = 64, with_text: bool
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of each row, and the remaining bytes if asked for."""
     keyed = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("key"), "text")
     runs = removed_runs(keyed.select("key", "text"), length, sample)
-    rows = keyed.join(broadcast_if_small(runs, runs.count(), MAX_KEYS), "key", "left")
+    rows = keyed.join(_light(runs, "starts"), "key", "left")
     fields = [keyed.schema["doc_id"], *T._parse_datatype_string("n_bytes long, n_removed long, n_spans long, kept_sha256 string").fields]
     schema = T.StructType([*fields, *([T.StructField("kept", T.BinaryType())] if with_text else [])])
 

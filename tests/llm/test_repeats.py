@@ -70,3 +70,8 @@ def test_kept_bytes(spark):
     df = spark.createDataFrame([(1, "q" * 250 + "é end"), (2, "q" * 250)], "doc_id long, text string")
     got = {r.doc_id: bytes(r.kept).decode() for r in repeats.remove(df, with_text=True).collect()}
     assert got == {1: "é end", 2: ""}
+
+
+def test_beyond_the_broadcast_limit(spark, monkeypatch):
+    monkeypatch.setattr(repeats, "MAX_PLACES", -1)
+    assert run(spark, corpus(3)) == brute(corpus(3), 200)
