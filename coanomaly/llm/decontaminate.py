@@ -18,8 +18,8 @@ from pyspark.sql import functions as F
 
 from .common import broadcast_if_small, cut_lineage, table, words_of
 
-#: Broadcast limits: rows of the benchmark's fingerprints and windows, and of candidate texts (8 to 100 bytes each).
-MAX_FINGERPRINTS, MAX_WINDOWS, MAX_IDS = 2_000_000, 500_000, 2_000_000
+#: Broadcast limits: rows of the benchmark's fingerprints and of candidate texts (8 bytes each), bytes of its windows.
+MAX_FINGERPRINTS, MAX_IDS, MAX_WINDOW_BYTES = 2_000_000, 2_000_000, 64 << 20
 
 
 def _from(a: Column, n: int) -> Column:
@@ -81,9 +81,13 @@ def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 10, k: int
     short = sorted(r[0] for r in items.select(F.size("w")).distinct().where(F.size("w") < span).collect())
     by_size = F.when(F.size("w") >= span, span).otherwise(F.size("w"))
     grams_of = windows(items.withColumn("own", by_size), [*short, span]).where(F.col("len") == F.col("own"))
-    item_windows = grams_of.groupBy("len", "gram").agg(F.array_sort(F.collect_set(F.col("item_id").cast("string"))).alias("items"))
+    grams_of = cut_lineage(grams_of.select("len", "gram", F.col("item_id").cast("string").alias("item")).distinct())
+    # a window that many items share is one row here; its items are met only by the documents that it hits
+    item_windows = cut_lineage(grams_of.select("len", "gram").distinct().withColumn("win", F.monotonically_increasing_id()))
+    owners = grams_of.where("item is not null").join(item_windows, ["len", "gram"]).select("win", "item")
     item_fps = fingerprints(items, span, k, short).select(F.explode("fp").alias("f")).distinct().withColumn("shared", F.lit(1))
-    n_fps, n_windows = item_fps.count(), item_windows.count()
+    n_fps = item_fps.count()
+    window_bytes = item_windows.agg(F.sum(F.octet_length("gram") + 48)).first()[0] or 0
 
     text = docs.select("doc_id", "text")
     keyed = text.select("doc_id", F.xxhash64("text").alias("th"), words_of(F.col("text")).alias("w"))
@@ -100,11 +104,11 @@ def contamination(docs: DataFrame, benchmark: DataFrame, span: int = 10, k: int
     marked = per_doc.where("shared = 1").select("th").distinct()
     again = text.withColumn("th", F.xxhash64("text")).join(broadcast_if_small(marked, marked.count(), MAX_IDS), "th", "left_semi")
     again = again.select("doc_id", "th", words_of(F.col("text")).alias("w"))
-    hits = windows(again, [*short, span]).join(broadcast_if_small(item_windows, n_windows, MAX_WINDOWS), ["len", "gram"])
-    per_hit = hits.groupBy("doc_id", "th").agg(
-        F.array_sort(F.collect_set(F.struct("pos", (F.col("pos") + F.col("len")).alias("end")))).alias("spans"),
-        F.array_sort(F.array_distinct(F.flatten(F.collect_set("items")))).alias("items"),
-    )
+    hits = windows(again, [*short, span]).join(broadcast_if_small(item_windows, window_bytes, MAX_WINDOW_BYTES), ["len", "gram"])
+    hits = cut_lineage(hits.select("doc_id", "th", "pos", (F.col("pos") + F.col("len")).alias("end"), "win"))
+    places = hits.select("doc_id", "th", F.struct("pos", "end").alias("span"), F.lit(None).cast("string").alias("item"))
+    found = hits.select("doc_id", "th", "win").distinct().join(owners, "win").select("doc_id", "th", F.lit(None).cast(places.schema["span"].dataType).alias("span"), "item")
+    per_hit = places.unionByName(found.distinct()).groupBy("doc_id", "th").agg(F.array_sort(F.collect_set("span")).alias("spans"), F.array_sort(F.collect_set("item")).alias("items"))
     zero = F.struct(F.lit(0).alias("n"), F.lit(0).alias("end"))
     covered = F.aggregate("spans", zero, lambda a, s: F.struct((a.n + F.greatest(s.end - F.greatest(s.pos, a.end), F.lit(0))).alias("n"), F.greatest(a.end, s.end).alias("end")), lambda a: a.n)
     per_hit = per_hit.select(F.col("doc_id").alias("hit_id"), F.col("th").alias("hit_th"), covered.alias("n_hit"), "items")

@@ -52,3 +52,9 @@ def test_plans_have_no_python(spark, sf):
     docs, items = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "benchmark"))
     for df in (license_scan.scan(docs), decontaminate.contamination(docs, items)):
         assert not any(x in df._jdf.queryExecution().executedPlan().toString() for x in ("Python", "Arrow", "Pandas"))
+
+
+def test_window_of_many_items_beyond_the_broadcast_limit(spark, monkeypatch):
+    monkeypatch.setattr(decontaminate, "MAX_WINDOW_BYTES", -1)
+    items = [(i, f"w{i} " + " ".join("abcdefghijk")) for i in range(300)]
+    both(spark, LEAKS, decontaminate.contamination, decontaminate.oracle(), items)
