@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from coanomaly import workloads
 from coanomaly.functions import numerics, sqlfn
-from coanomaly.operators import discs, distributions, entries, joins, metrics, ratio, skyline, subsets, verdict
+from coanomaly.operators import deviation, discs, distributions, entries, joins, metrics, ratio, skyline, subsets, verdict
 from coanomaly.plans import scan
 from coanomaly.sources import fixtures as fx
 from coanomaly.spec import ScanConfig, SourceSpec
@@ -60,10 +60,9 @@ def test_zip_fit_recovers_rates(spark):
 
 
 def test_sparse_series_flags_every_event(spark):
-    from coanomaly.workloads import base_sparse_series
-
-    got = [(r.x, round(r.z, 2)) for r in base_sparse_series(spark, None).where("flag").orderBy("i").collect()]
-    assert got == [(1.0, 3.95), (1.0, 3.95), (2.0, 8.07)]
+    rows = [(i, {10: 1.0, 40: 1.0, 70: 2.0}.get(i, 0.0)) for i in range(100)]
+    out = deviation.series(spark.createDataFrame(rows, "i int, x double"))
+    assert [(r.x, round(r.z, 2)) for r in out.where("flag").orderBy("i").collect()] == [(1.0, 3.95), (1.0, 3.95), (2.0, 8.07)]
 
 
 def test_table_of_degrees(spark):
@@ -73,6 +72,14 @@ def test_table_of_degrees(spark):
     assert got == {("A", 1): 0.4040, ("A", 2): 0.6999, ("A", None): 0.5715, ("B", 1): 0.8823, ("B", 2): 0.9514, ("B", None): 0.9175}
 
 
+@pytest.mark.parametrize("name", ["base_sparse_series"])
+def test_queries_read_given_tables(spark, sf, name):
+    from coanomaly.workloads import QUERIES
+
+    out = QUERIES[name](spark, sf)
+    assert out.count() > 0 and (name == "downsample_kl_topics" or any("/events.parquet" in f or "/orders.parquet" in f for f in out.inputFiles()))
+
+
 # ---- bounds
 
 floats = st.floats(0.01, 30)
