@@ -66,13 +66,15 @@ def test_sparse_series_flags_every_event(spark):
 
 
 def test_table_of_degrees(spark):
-    from coanomaly.workloads import degree_rms_table5
+    from coanomaly.workloads import rms_by_source
 
-    got = {(r.source, r.region): r.degree for r in degree_rms_table5(spark, None).collect()}
+    table5 = {"A": [(0.274, 0.593, 0.383, 0.282), (0.822, 0.932, 0.612, 0.202)], "B": [(0.796, 0.901, 0.872, 0.953), (0.932, 0.901, 0.983, 0.987)]}
+    rows = [(s, i + 1, d) for s, both in table5.items() for i, row in enumerate(both) for d in row]
+    got = {(r.source, r.region): r.degree for r in rms_by_source(spark.createDataFrame(rows, "source string, region int, degree double")).collect()}
     assert got == {("A", 1): 0.4040, ("A", 2): 0.6999, ("A", None): 0.5715, ("B", 1): 0.8823, ("B", 2): 0.9514, ("B", None): 0.9175}
 
 
-@pytest.mark.parametrize("name", ["base_sparse_series"])
+@pytest.mark.parametrize("name", ["base_sparse_series", "degree_rms_table5"])
 def test_queries_read_given_tables(spark, sf, name):
     from coanomaly.workloads import QUERIES
 
