@@ -74,7 +74,7 @@ def test_table_of_degrees(spark):
     assert got == {("A", 1): 0.4040, ("A", 2): 0.6999, ("A", None): 0.5715, ("B", 1): 0.8823, ("B", 2): 0.9514, ("B", None): 0.9175}
 
 
-@pytest.mark.parametrize("name", ["base_sparse_series", "degree_rms_table5", "downsample_kl_topics", "entry_subsets"])
+@pytest.mark.parametrize("name", ["base_sparse_series", "degree_rms_table5", "downsample_kl_topics", "entry_subsets", "entry_vectors"])
 def test_queries_read_given_tables(spark, sf, name):
     from coanomaly.workloads import QUERIES
 
