@@ -74,7 +74,15 @@ def test_table_of_degrees(spark):
     assert got == {("A", 1): 0.4040, ("A", 2): 0.6999, ("A", None): 0.5715, ("B", 1): 0.8823, ("B", 2): 0.9514, ("B", None): 0.9175}
 
 
-@pytest.mark.parametrize("name", ["base_sparse_series", "degree_rms_table5", "downsample_kl_topics", "entry_subsets", "entry_vectors"])
+def test_worked_ratio_tests(spark):
+    from coanomaly.workloads import three_tests
+
+    rows = [("a", 70.0, 200.0, 1300.0, 14.0, 8.0), ("b", 70.0, 200.0, 1300.0, 14.0, 10.0), ("c", 70.0, 200.0, 1300.0, 8.0, 6.0)]
+    got = {(r.test, r.event_type): (r.stat, r.degree) for r in three_tests(spark.createDataFrame(rows, "event_type string, x double, mu double, var double, n double, lam double")).collect()}
+    assert got["gaussian", "a"] == (14.0498, 0.99982) and got["gaussian exact", "a"][0] == 14.073 and got["poisson", "all"] == (5.1935, 0.97733)
+
+
+@pytest.mark.parametrize("name", ["base_sparse_series", "degree_rms_table5", "downsample_kl_topics", "entry_subsets", "entry_vectors", "lrt_worked_examples"])
 def test_queries_read_given_tables(spark, sf, name):
     from coanomaly.workloads import QUERIES
 
