@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from coanomaly import workloads
 from coanomaly.functions import numerics, sqlfn
+from coanomaly.functions.numerics import zip_pmf
 from coanomaly.operators import deviation, discs, distributions, entries, joins, metrics, ratio, skyline, subsets, verdict
 from coanomaly.plans import scan
 from coanomaly.sources import fixtures as fx
@@ -82,7 +83,14 @@ def test_worked_ratio_tests(spark):
     assert got["gaussian", "a"] == (14.0498, 0.99982) and got["gaussian exact", "a"][0] == 14.073 and got["poisson", "all"] == (5.1935, 0.97733)
 
 
-@pytest.mark.parametrize("name", ["base_sparse_series", "degree_rms_table5", "downsample_kl_topics", "entry_subsets", "entry_vectors", "lrt_worked_examples"])
+def test_zip_mass_on_a_grid(spark):
+    grid = [(x, lam / 4, p / 5) for x in range(31) for lam in range(1, 9) for p in range(5)]
+    for r in spark.createDataFrame(grid, "x int, lam double, pzero double").withColumn("m", zip_pmf("x", "lam", "pzero")).collect():
+        poisson = math.exp(r.x * math.log(r.lam) - r.lam - math.lgamma(r.x + 1))
+        assert r.m == pytest.approx((r.pzero if r.x == 0 else 0) + (1 - r.pzero) * poisson, abs=1e-9)
+
+
+@pytest.mark.parametrize("name", ["base_sparse_series", "degree_rms_table5", "downsample_kl_topics", "entry_subsets", "entry_vectors", "lrt_worked_examples", "zip_pmf_grid"])
 def test_queries_read_given_tables(spark, sf, name):
     from coanomaly.workloads import QUERIES
 
