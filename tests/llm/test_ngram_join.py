@@ -1,6 +1,7 @@
 import random
 import re
 
+import numpy as np
 import pytest
 
 from coanomaly.llm import ngram_join
@@ -100,3 +101,11 @@ def test_rows_of_a_hot_set_get_its_name_without_a_shuffle_join(spark, monkeypatc
     plain = run(spark, rows)
     monkeypatch.setattr(ngram_join, "HOT_COPIES", 2)
     assert run(spark, rows) == plain == brute(rows)
+
+
+def test_hash_tables_are_held_once_and_slices_are_small():
+    from coanomaly.llm import ngram_join, shingles
+
+    for n in (5000, 20000, 100000, 40000):
+        shingles.SpanHashes(np.zeros(n, np.uint8))
+    assert len(shingles._HELD) == 2 and len(shingles._HELD[0]) >= 100000 and ngram_join.SLICE <= 1 << 19
